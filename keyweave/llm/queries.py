@@ -8,6 +8,12 @@ from pyspark.sql import functions as F
 from keyweave.llm._shared import table
 
 
+def op2_secret_scan(spark: SparkSession, sf_dir: str) -> DataFrame:
+    from keyweave.llm import secret_scan as q
+
+    return q.digest(q.scan(table(spark, sf_dir, "documents").select("doc_id", "text")))
+
+
 def op10_quality_rules(spark: SparkSession, sf_dir: str) -> DataFrame:
     from keyweave.llm import quality_rules as q
 
