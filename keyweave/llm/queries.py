@@ -14,6 +14,12 @@ def op2_secret_scan(spark: SparkSession, sf_dir: str) -> DataFrame:
     return q.digest(q.scan(table(spark, sf_dir, "documents").select("doc_id", "text")))
 
 
+def op7_license_scan(spark: SparkSession, sf_dir: str) -> DataFrame:
+    from keyweave.llm import license_scan as q
+
+    return q.scan(table(spark, sf_dir, "documents"))
+
+
 def op10_quality_rules(spark: SparkSession, sf_dir: str) -> DataFrame:
     from keyweave.llm import quality_rules as q
 
