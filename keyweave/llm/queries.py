@@ -14,6 +14,14 @@ def op2_secret_scan(spark: SparkSession, sf_dir: str) -> DataFrame:
     return q.digest(q.scan(table(spark, sf_dir, "documents").select("doc_id", "text")))
 
 
+def op3_bpe_automaton(spark: SparkSession, sf_dir: str) -> DataFrame:
+    from keyweave import _tokenizer_assets
+
+    from keyweave.llm import bpe_automaton as q
+
+    return q.digest(table(spark, sf_dir, "documents"), _tokenizer_assets.path("word_bpe_49k.json"))
+
+
 def op7_license_scan(spark: SparkSession, sf_dir: str) -> DataFrame:
     from keyweave.llm import license_scan as q
 
