@@ -8,6 +8,14 @@ from pyspark.sql import functions as F
 from keyweave.llm._shared import table
 
 
+def op1_token_store(spark: SparkSession, sf_dir: str) -> DataFrame:
+    from keyweave import _tokenizer_assets
+
+    from keyweave.llm import token_store as q
+
+    return q.store_and_index(table(spark, sf_dir, "documents"), _tokenizer_assets.path("byte_bpe_50k.json"), end_id=2)
+
+
 def op2_secret_scan(spark: SparkSession, sf_dir: str) -> DataFrame:
     from keyweave.llm import secret_scan as q
 
