@@ -30,6 +30,12 @@ def op3_bpe_automaton(spark: SparkSession, sf_dir: str) -> DataFrame:
     return q.digest(table(spark, sf_dir, "documents"), _tokenizer_assets.path("word_bpe_49k.json"))
 
 
+def op6_html_main_text(spark: SparkSession, sf_dir: str) -> DataFrame:
+    from keyweave.llm import html_main_text as q
+
+    return q.extract(table(spark, sf_dir, "pages"))
+
+
 def op7_license_scan(spark: SparkSession, sf_dir: str) -> DataFrame:
     from keyweave.llm import license_scan as q
 
