@@ -42,6 +42,26 @@ def op7_license_scan(spark: SparkSession, sf_dir: str) -> DataFrame:
     return q.scan(table(spark, sf_dir, "documents"))
 
 
+def op8_sharding(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """Documents arrive in four batches by doc_id; what is returned is read back from the last committed manifest."""
+    from keyweave.llm import sharding as q
+    from keyweave.llm._shared import shared_dir
+
+    docs = table(spark, sf_dir, "documents")
+    store = q.ShardStore(spark, shared_dir(spark, "shards"))
+    for batch in q.arrivals(docs, "doc_id", 4):
+        store.append(batch)
+        store.compact()
+    store.vacuum()
+    return q.digest(store.read())
+
+
+def op9_decontaminate(spark: SparkSession, sf_dir: str) -> DataFrame:
+    from keyweave.llm import decontaminate as q
+
+    return q.find_contamination(table(spark, sf_dir, "documents"), table(spark, sf_dir, "benchmark"))
+
+
 def op10_quality_rules(spark: SparkSession, sf_dir: str) -> DataFrame:
     from keyweave.llm import quality_rules as q
 
@@ -54,4 +74,8 @@ def queries() -> dict:
 
 
 def oracle_sql() -> dict[str, str]:
-    return {}
+    return {
+        "op8_sharding": """
+            SELECT doc_id, source, n_chars, length(coalesce(text, ''))::BIGINT AS text_chars, md5(coalesce(text, '')) AS text_md5
+            FROM documents""",
+    }
