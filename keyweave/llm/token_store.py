@@ -44,47 +44,67 @@ SHARD_BYTES = 8 << 20
 RANGE_CHARS, MAX_RANGES = 24 << 20, 20_000
 LEVEL = 3
 
-_SPACES = "\\t\\n\\x0b\\x0c\\r \\x85\\xa0\\u1680\\u2000-\\u200a\\u2028\\u2029\\u202f\\u205f\\u3000"
-#: Pieces at whose borders the byte-level splitter always splits too.
-_PIECE = re.compile(f" ?[^{_SPACES}]+|[{_SPACES}]+(?![^{_SPACES}])|[{_SPACES}]+")
-MEMORY = 250_000
+#: Texts of these characters only are split here, as the byte-level rule splits them; the library splits all others.
+_LETTERS = "A-Za-z\u00c0-\u00d6\u00d8-\u00f6\u00f8-\u00ff"
+_SIMPLE = re.compile(f"[\\t\\n\\x0b\\x0c\\r -~{_LETTERS}]*")
+_PIECE = re.compile(f"'(?:[stmd]|re|ve|ll)| ?[{_LETTERS}]+| ?[0-9]+| ?[^\\t\\n\\x0b\\x0c\\r {_LETTERS}0-9]+|[\\t\\n\\x0b\\x0c\\r ]+(?![^\\t\\n\\x0b\\x0c\\r ])|[\\t\\n\\x0b\\x0c\\r ]+")
+#: Pieces in each of the two generations that a worker remembers.
+MEMORY = 350_000
 
 
 class Encoder:
-    """Ids of whole texts by the tokenizers library, which is asked once for each piece in a bounded memory."""
+    """Ids of whole texts by the tokenizers library, which is asked once for each piece in a bounded memory.
+
+    A piece is what the byte-level rule splits off, and no merge reaches over its borders.
+    """
 
     def __init__(self, path: str):
-        from tokenizers import Tokenizer
+        from tokenizers import Tokenizer, pre_tokenizers
 
         self.tokenizer = Tokenizer.from_file(path)
         self.special = [t.content for t in self.tokenizer.get_added_tokens_decoder().values()]
+        # the same model for pieces that come parted by line feeds
+        self.pieces = Tokenizer.from_file(path)
+        self.pieces.pre_tokenizer = pre_tokenizers.Sequence([pre_tokenizers.Split("\n", "isolated"), pre_tokenizers.ByteLevel(add_prefix_space=False, use_regex=False)])
+        self.mark = self.tokenizer.encode("\n", add_special_tokens=False).ids
         self.young: dict[str, bytes] = {}
         self.old: dict[str, bytes] = {}
 
-    def _learn(self, pieces: list[str]) -> None:
-        for p, e in zip(pieces, self.tokenizer.encode_batch_fast(pieces, add_special_tokens=False), strict=True):
-            self.young[p] = np.asarray(e.ids, "<u4").tobytes()
+    def _learn(self, new: list[str]) -> None:
+        solid = [p for p in new if not p.isspace()]
+        for start in range(0, len(solid), 50_000):
+            part = solid[start : start + 50_000]
+            ids = np.asarray(self.pieces.encode_batch_fast(["\n".join(part) + "\n"], add_special_tokens=False)[0].ids, "<u4")
+            ends = np.flatnonzero(ids == self.mark[0])
+            if len(self.mark) != 1 or len(ends) != len(part):
+                raise ValueError("the vocabulary has no id of its own for a line feed")
+            raw, at = ids.tobytes(), 0
+            for p, e in zip(part, (4 * ends).tolist(), strict=True):
+                self.young[p] = raw[at:e]
+                at = e + 4
+        for p in new:
+            if p.isspace():
+                self.young[p] = self._whole(p)
+
+    def _whole(self, text: str) -> bytes:
+        return np.asarray(self.tokenizer.encode(text, add_special_tokens=False).ids, "<u4").tobytes()
 
     def encode(self, texts: list[str], end: bytes) -> list[bytes]:
         """Little-endian 32-bit ids of each text, the end id appended."""
-        split = [_PIECE.findall(t) for t in texts]
+        split = [_PIECE.findall(t) if _SIMPLE.fullmatch(t) and not any(s in t for s in self.special) else None for t in texts]
         young, old = self.young, self.old
-        new = []
+        wanted: set[str] = set()
         for pieces in split:
-            for p in set(pieces):
-                if p not in young:
-                    if (got := old.get(p)) is None:
-                        new.append(p)
-                    else:
-                        young[p] = got
-        if new:
-            self._learn(list(dict.fromkeys(new)))
-        out = []
-        for t, pieces in zip(texts, split, strict=True):
-            if any(s in t for s in self.special):  # a special token's string also ends the run of white space before it
-                out.append(np.asarray(self.tokenizer.encode(t, add_special_tokens=False).ids, "<u4").tobytes() + end)
+            wanted.update(pieces or ())
+        wanted.difference_update(young)
+        new = []
+        for p in wanted:
+            if (got := old.get(p)) is None:
+                new.append(p)
             else:
-                out.append(b"".join([young[p] for p in pieces]) + end)
+                young[p] = got
+        self._learn(new)
+        out = [self._whole(t) + end if pieces is None else b"".join(map(young.__getitem__, pieces)) + end for t, pieces in zip(texts, split, strict=True)]
         if len(young) > MEMORY:
             self.old, self.young = young, {}
         return out
@@ -161,8 +181,8 @@ def write_store(docs: DataFrame, path: str, out: str, end_id: int, doc_id: str =
     def encode(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         e, z = encoder(path), _compressor(dictionary)
         for b in batches:
-            for start in range(0, b.num_rows, 200):
-                part = b.slice(start, 200)
+            for start in range(0, b.num_rows, 1000):
+                part = b.slice(start, 1000)
                 ids = e.encode(part.column(1).to_pylist(), end)
                 yield pa.RecordBatch.from_arrays(
                     [part.column(0), pa.array([len(x) // 4 for x in ids], pa.int64()), pa.array([zlib.crc32(x) for x in ids], pa.int64()), pa.array([z.compress(x) for x in ids], pa.binary())],
