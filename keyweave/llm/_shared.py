@@ -2,8 +2,10 @@
 
 from __future__ import annotations
 
+import os
 import tempfile
 import uuid
+import zipfile
 
 from pyspark.sql import Column, DataFrame, SparkSession
 from pyspark.sql import functions as F
@@ -45,3 +47,22 @@ def text_of(name: str = "text") -> Column:
 def words_of(text: Column) -> Column:
     """Words between white space, as an array; no word gives an empty array."""
     return F.array_remove(F.split(text, SPACE), "")
+
+
+_shipped: set[str] = set()
+
+
+def map_arrow(df: DataFrame, function, schema: str) -> DataFrame:
+    """``df.mapInArrow`` with this subpackage's modules sent to the executors first (once for each application)."""
+    context = df.sparkSession.sparkContext
+    if context.applicationId not in _shipped:
+        here = os.path.dirname(os.path.abspath(__file__))
+        path = os.path.join(tempfile.mkdtemp(prefix="keyweave-"), "keyweave_llm.zip")
+        with zipfile.ZipFile(path, "w") as z:
+            z.writestr("keyweave/__init__.py", "")
+            for name in sorted(os.listdir(here)):
+                if name.endswith(".py"):
+                    z.write(os.path.join(here, name), f"keyweave/llm/{name}")
+        context.addPyFile(path)
+        _shipped.add(context.applicationId)
+    return df.mapInArrow(function, schema)

@@ -24,7 +24,7 @@ from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
 from keyweave.llm import _vector as V
-from keyweave.llm._shared import text_of
+from keyweave.llm._shared import map_arrow, text_of
 
 Q = 8
 #: Bytes of a segment, step between segments, and edits per byte that still count as a copy.
@@ -209,7 +209,7 @@ def find_contamination(docs: DataFrame, benchmark: DataFrame, doc_id: str = "doc
                 if out:
                     yield pa.RecordBatch.from_arrays([pa.array(x, pa.int64()) for x in zip(*out, strict=True)], names=["doc_id", "item_id", "start", "end", "edits", "segments"])
 
-        parts.append(rows.mapInArrow(run, schema))
+        parts.append(map_arrow(rows, run, schema))
     return reduce(DataFrame.unionByName, parts) if parts else docs.sparkSession.createDataFrame([], schema)
 
 

@@ -30,6 +30,12 @@ def op3_bpe_automaton(spark: SparkSession, sf_dir: str) -> DataFrame:
     return q.digest(table(spark, sf_dir, "documents"), _tokenizer_assets.path("word_bpe_49k.json"))
 
 
+def op5_substring_dedup(spark: SparkSession, sf_dir: str) -> DataFrame:
+    from keyweave.llm import substring_dedup as q
+
+    return q.digest(table(spark, sf_dir, "documents"))
+
+
 def op6_html_main_text(spark: SparkSession, sf_dir: str) -> DataFrame:
     from keyweave.llm import html_main_text as q
 

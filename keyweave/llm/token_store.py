@@ -32,7 +32,7 @@ from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import Window as W
 from pyspark.sql import functions as F
 
-from keyweave.llm._shared import shared_dir, text_of
+from keyweave.llm._shared import map_arrow, shared_dir, text_of
 
 MAGIC, CLOSING = b"KWTS", b"KWTS0001"
 RECORD = np.dtype("<i8")
@@ -189,7 +189,7 @@ def write_store(docs: DataFrame, path: str, out: str, end_id: int, doc_id: str =
                     names=["doc_id", "n", "crc", "frame"],
                 )
 
-    frames = docs.mapInArrow(encode, "doc_id long, n long, crc long, frame binary")
+    frames = map_arrow(docs, encode, "doc_id long, n long, crc long, frame binary")
     size = docs.agg(F.count("*").alias("k")).first()
     ranges = max(1, min(MAX_RANGES, size["k"] * 3_000 // RANGE_CHARS))
     cuts = docs.agg(F.percentile_approx("doc_id", [i / ranges for i in range(1, ranges)], max(10_000, 10 * ranges))).first()[0] if ranges > 1 else []
@@ -222,7 +222,7 @@ def write_store(docs: DataFrame, path: str, out: str, end_id: int, doc_id: str =
         if rows:
             yield shard()
 
-    packed = placed.select("bucket", "doc_id", "n", "frame").mapInArrow(pack, "shard long, payload binary")
+    packed = map_arrow(placed.select("bucket", "doc_id", "n", "frame"), pack, "shard long, payload binary")
     packed.select("shard", F.col("payload").cast("string").alias("value")).write.partitionBy("shard").text(f"{out}/shards")
     return dictionary
 
@@ -266,7 +266,7 @@ def read_store(spark: SparkSession, out: str) -> DataFrame:
     if not _exists(spark, f"{out}/shards"):
         return spark.createDataFrame([], schema)
     files = spark.read.format("binaryFile").option("recursiveFileLookup", "true").option("pathGlobFilter", "part-*").load(f"{out}/shards")
-    return files.select("path", "content").mapInArrow(read, schema)
+    return map_arrow(files.select("path", "content"), read, schema)
 
 
 def _exists(spark: SparkSession, path: str) -> bool:
