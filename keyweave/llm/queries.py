@@ -30,6 +30,12 @@ def op3_bpe_automaton(spark: SparkSession, sf_dir: str) -> DataFrame:
     return q.digest(table(spark, sf_dir, "documents"), _tokenizer_assets.path("word_bpe_49k.json"))
 
 
+def op4_jaccard_join(spark: SparkSession, sf_dir: str) -> DataFrame:
+    from keyweave.llm import jaccard_join as q
+
+    return q.near_duplicates(table(spark, sf_dir, "documents"), k=3, num=90, den=100)
+
+
 def op5_substring_dedup(spark: SparkSession, sf_dir: str) -> DataFrame:
     from keyweave.llm import substring_dedup as q
 

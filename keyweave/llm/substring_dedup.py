@@ -32,6 +32,7 @@ from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
 from keyweave.llm import _vector as V
+from keyweave.llm._graph import bit_table, known
 from keyweave.llm._shared import map_arrow, text_of, written
 
 K, M = 20, 6
@@ -90,12 +91,6 @@ def _text_key(data: np.ndarray, offsets: np.ndarray) -> np.ndarray:
     return (V.EXACT2.ranges(data, offsets[:-1], offsets[1:]) >> np.uint64(1)).astype(np.int64)
 
 
-def _slots(values: np.ndarray, bits: int) -> np.ndarray:
-    """Two places in the bit table for each value."""
-    a = V.mix(values ^ np.uint64(0x9E3779B97F4A7C15))
-    return np.concatenate([a & np.uint64(bits - 1), (a >> np.uint64(32)) & np.uint64(bits - 1)]).astype(np.int64)
-
-
 def _as_int64(x: np.ndarray) -> pa.Array:
     return pa.array(np.ascontiguousarray(x).view(np.int64))
 
@@ -119,37 +114,6 @@ def _minimiser_counts(rows: DataFrame, k: int, m: int) -> DataFrame:
     return map_arrow(rows, run, "minimiser long, n byte").groupBy("minimiser").agg(F.sum("n").alias("n"))
 
 
-def _bit_table(repeated: DataFrame) -> np.ndarray:
-    """Bits of all repeated minimisers: at least 16 places for each, BLOOM_BITS at most, so its size is bounded."""
-    n = repeated.count()
-    bits = 1 << 16
-    while bits < min(BLOOM_BITS, 16 * n):
-        bits *= 2
-
-    def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        for b in batches:
-            slot = np.unique(_slots(b.column(0).to_numpy().view(np.uint64), bits))
-            word, first = np.unique(slot >> 5, return_index=True)
-            mask = np.bitwise_or.reduceat(np.left_shift(np.int64(1), slot & 31), first) if len(slot) else np.zeros(0, np.int64)
-            yield pa.RecordBatch.from_arrays([pa.array(word.astype(np.int32)), pa.array(mask)], names=["word", "mask"])
-
-    cells = map_arrow(repeated.select("minimiser"), run, "word int, mask long").groupBy("word").agg(F.bit_or("mask").alias("mask"))
-    table = np.zeros(bits >> 5, np.uint32)
-    found = cells.toArrow()
-    table[found["word"].to_numpy()] = found["mask"].to_numpy().astype(np.uint32)
-    return np.unpackbits(table.view(np.uint8), bitorder="little").view(bool) if bits <= 1 << 22 else table
-
-
-def _known(table: np.ndarray, values: np.ndarray) -> np.ndarray:
-    if table.dtype == bool:
-        s = _slots(values, len(table))
-        ok = table[s]
-    else:
-        s = _slots(values, len(table) << 5)
-        ok = (table[s >> 5] >> (s & 31).astype(np.uint32)) & np.uint32(1) > 0
-    return ok[: len(values)] & ok[len(values) :]
-
-
 def _packed(rows: DataFrame, table, k: int, m: int) -> DataFrame:
     """(minimiser, packed, doc_id, text_key, start) of the super-k-mers that may hold repeats; ``packed`` has one blank between words."""
 
@@ -159,7 +123,7 @@ def _packed(rows: DataFrame, table, k: int, m: int) -> DataFrame:
             ids = _ids(b)
             for first_row, end_row, data, offsets in V.steps(b, 1):
                 value, row, start, windows, low, high, _ = super_kmers(data, offsets, k, m)
-                keep = np.flatnonzero(_known(bits, value)) if len(value) else np.zeros(0, np.int64)
+                keep = np.flatnonzero(known(bits, value)) if len(value) else np.zeros(0, np.int64)
                 if not len(keep):
                     continue
                 raw = data.tobytes()
@@ -200,7 +164,7 @@ def repeated_ranges(rows: DataFrame, k: int = K, m: int = M) -> DataFrame:
     """(doc_id, text_key, low, high): word ranges (high exclusive) covered by windows that start earlier elsewhere, of rows(doc_id, text)."""
     spark = rows.sparkSession
     counts = _minimiser_counts(rows, k, m)
-    table = spark.sparkContext.broadcast(_bit_table(written(counts.where("n > 1").select("minimiser"), "minimisers")))
+    table = spark.sparkContext.broadcast(bit_table(written(counts.where("n > 1").select("minimiser"), "minimisers"), BLOOM_BITS))
     all_places = written(_packed(rows, table, k, m), "super-kmers")
     place = F.struct("doc_id", "text_key", "start")
     firsts = all_places.groupBy("minimiser", "packed").agg(F.min(place).alias("f"), F.count("*").alias("n"))
