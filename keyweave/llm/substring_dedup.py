@@ -114,27 +114,32 @@ def _minimiser_counts(rows: DataFrame, k: int, m: int) -> DataFrame:
     return map_arrow(rows, run, "minimiser long, n byte").groupBy("minimiser").agg(F.sum("n").alias("n"))
 
 
-def _packed(rows: DataFrame, table, k: int, m: int) -> DataFrame:
-    """(minimiser, packed, doc_id, text_key, start) of the super-k-mers that may hold repeats; ``packed`` has one blank between words."""
+def _places(rows: DataFrame, table, k: int, m: int, chosen=None) -> DataFrame:
+    """(minimiser, d1, d2, packed, doc_id, text_key, start, words) of the super-k-mers that may hold repeats.
+
+    ``packed`` has one blank between words and is left out where ``chosen`` - a bit table of digests - picks the rows.
+    """
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        bits = table.value
         for b in batches:
             ids = _ids(b)
             for first_row, end_row, data, offsets in V.steps(b, 1):
                 value, row, start, windows, low, high, _ = super_kmers(data, offsets, k, m)
-                keep = np.flatnonzero(known(bits, value)) if len(value) else np.zeros(0, np.int64)
+                keep = np.flatnonzero(known(table.value, value)) if len(value) else np.zeros(0, np.int64)
                 if not len(keep):
                     continue
                 raw = data.tobytes()
                 packed = [b" ".join(raw[a:z].split()) for a, z in zip(low[keep].tolist(), high[keep].tolist(), strict=True)]
+                digest = np.frombuffer(b"".join([hashlib.blake2b(x, digest_size=16).digest() for x in packed]), np.int64).reshape(-1, 2)
                 key = _text_key(data, offsets)
-                yield pa.RecordBatch.from_arrays(
-                    [_as_int64(value[keep]), pa.array(packed, pa.binary()), pa.array(ids[first_row:end_row][row[keep]]), pa.array(key[row[keep]]), pa.array(start[keep].astype(np.int32))],
-                    names=["minimiser", "packed", "doc_id", "text_key", "start"],
-                )
+                arrays = [
+                    _as_int64(value[keep]), pa.array(np.ascontiguousarray(digest[:, 0])), pa.array(np.ascontiguousarray(digest[:, 1])), pa.nulls(len(keep), pa.binary()) if chosen else pa.array(packed, pa.binary()),
+                    pa.array(ids[first_row:end_row][row[keep]]), pa.array(key[row[keep]]), pa.array(start[keep].astype(np.int32)), pa.array((windows[keep] + k - 1).astype(np.int32)),
+                ]
+                out = pa.RecordBatch.from_arrays(arrays, names=["minimiser", "d1", "d2", "packed", "doc_id", "text_key", "start", "words"])
+                yield out.filter(pa.array(known(chosen.value, arrays[1].to_numpy().view(np.uint64)))) if chosen else out
 
-    return map_arrow(rows, run, "minimiser long, packed binary, doc_id long, text_key long, start int")
+    return map_arrow(rows, run, "minimiser long, d1 long, d2 long, packed binary, doc_id long, text_key long, start int, words int")
 
 
 def _window_digests(words: np.ndarray, words2: np.ndarray, first: np.ndarray, k: int) -> tuple[np.ndarray, np.ndarray, np.ndarray]:
@@ -165,32 +170,29 @@ def repeated_ranges(rows: DataFrame, k: int = K, m: int = M) -> DataFrame:
     spark = rows.sparkSession
     counts = _minimiser_counts(rows, k, m)
     table = spark.sparkContext.broadcast(bit_table(written(counts.where("n > 1").select("minimiser"), "minimisers"), BLOOM_BITS))
-    all_places = written(_packed(rows, table, k, m), "super-kmers")
     place = F.struct("doc_id", "text_key", "start")
-    firsts = all_places.groupBy("minimiser", "packed").agg(F.min(place).alias("f"), F.count("*").alias("n"))
-    firsts = written(firsts.select("minimiser", "packed", "f.*", "n"), "first-places")
-    hot = firsts.groupBy("minimiser").count().where(F.col("count") > HOT).select("minimiser", F.lit(True).alias("hot"))
-    # few by nature: each stands for HOT strings
-    dealt = firsts.join(hot, "minimiser", "left")
-
-    def split(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        """Strings of hot minimisers become single windows under their own hash."""
-        for b in batches:
-            if b.column(5).null_count == b.num_rows:
-                yield b.select([0, 1, 2, 3, 4])
-                continue
-            out = []
-            for mini, packed, doc, key, start, is_hot in zip(*(b.column(i).to_pylist() for i in range(6)), strict=True):
-                if not is_hot:
-                    out.append((mini, packed, doc, key, start))
-                    continue
-                w = packed.split(b" ")
-                for j in range(len(w) - k + 1):
-                    one = b" ".join(w[j : j + k])
-                    out.append((int.from_bytes(hashlib.blake2b(one, digest_size=8).digest(), "little", signed=True), one, doc, key, start + j))
-            yield pa.RecordBatch.from_arrays([pa.array(c, t) for c, t in zip(zip(*out, strict=True), (pa.int64(), pa.binary(), pa.int64(), pa.int64(), pa.int32()), strict=True)], names=["minimiser", "packed", "doc_id", "text_key", "start"])
-
-    strings = map_arrow(dealt.select("minimiser", "packed", "doc_id", "text_key", "start", "hot"), split, "minimiser long, packed binary, doc_id long, text_key long, start int")
+    firsts = _places(rows, table, k, m).groupBy("d1", "d2").agg(F.min(place).alias("f"), F.first("minimiser").alias("minimiser"), F.first("packed").alias("packed"), F.count("*").alias("n"))
+    firsts = written(firsts.select("minimiser", "packed", "f.*", "n", "d1", "d2"), "first-places")
+    strings = firsts.select("minimiser", "packed", "doc_id", "text_key", "start")
+    hot = firsts.groupBy("minimiser").count().where(F.col("count") > HOT).select("minimiser")
+    if not hot.isEmpty():
+        hot_table = spark.sparkContext.broadcast(bit_table(hot))
+
+        def split(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+            """Strings of hot minimisers become single windows under their own hash. Which are hot depends on the minimiser alone."""
+            for b in batches:
+                is_hot = known(hot_table.value, b.column(0).to_numpy().view(np.uint64))
+                yield b.filter(pa.array(~is_hot))
+                out = []
+                for _, packed, doc, key, start in zip(*(c.to_pylist() for c in b.filter(pa.array(is_hot)).columns), strict=True):
+                    w = packed.split(b" ")
+                    for j in range(len(w) - k + 1):
+                        one = b" ".join(w[j : j + k])
+                        out.append((int.from_bytes(hashlib.blake2b(one, digest_size=8).digest(), "little", signed=True), one, doc, key, start + j))
+                if out:
+                    yield pa.RecordBatch.from_arrays([pa.array(c, f.type) for c, f in zip(zip(*out, strict=True), b.schema, strict=True)], names=b.schema.names)
+
+        strings = map_arrow(strings, split, "minimiser long, packed binary, doc_id long, text_key long, start int")
     sorted_strings = strings.repartition("minimiser").sortWithinPartitions("minimiser")
 
     def count(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
@@ -219,10 +221,10 @@ def repeated_ranges(rows: DataFrame, k: int = K, m: int = M) -> DataFrame:
     schema = "doc_id long, text_key long, low int, high int"
     inner = map_arrow(sorted_strings, count, schema)
     # every later copy of a whole string is a repeat; copies join their string's first place, a hot string is split by the join's skew handling
-    again = firsts.where("n > 1").select("minimiser", "packed", F.struct("doc_id", "text_key", "start").alias("f"))
-    copies = all_places.join(again, ["minimiser", "packed"]).where(place != F.col("f"))
-    words = F.size(F.split(F.col("packed").cast("string"), " "))
-    outer = copies.select("doc_id", "text_key", F.col("start").alias("low"), (F.col("start") + words).cast("int").alias("high"))
+    again = firsts.where("n > 1").select("d1", "d2", F.struct("doc_id", "text_key", "start").alias("f"))
+    copied = spark.sparkContext.broadcast(bit_table(again.select("d1")))
+    copies = _places(rows, table, k, m, copied).drop("packed", "minimiser").join(again, ["d1", "d2"]).where(place != F.col("f"))
+    outer = copies.select("doc_id", "text_key", F.col("start").alias("low"), (F.col("start") + F.col("words")).cast("int").alias("high"))
     return inner.unionByName(outer)
 
 
@@ -251,32 +253,47 @@ def _apply(docs: DataFrame, doc_id: str, text: str, k: int, m: int, digest: bool
     rows = docs.select(F.col(doc_id).cast("long").alias("doc_id"), text_of(text).alias("text"))
     ranges = repeated_ranges(rows, k, m)
     marks = ranges.groupBy("doc_id", "text_key").agg(F.sort_array(F.collect_set(F.struct("low", "high"))).alias("cut"))
-    marks = marks.select(F.col("doc_id").alias("_id"), F.col("text_key").alias("_key"), "cut")
-
-    def keyed(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+    marks = written(marks.select(F.col("doc_id").alias("_id"), F.col("text_key").alias("_key"), "cut"), "cuts")
+    marked = rows.sparkSession.sparkContext.broadcast(bit_table(marks.select("_key")))
+    name = "kept_sha256" if digest else "kept"
+    schema = f"doc_id long, n_words long, n_removed long, {name} string"
+
+    def result(ids: pa.Array, texts: pa.Array, cuts) -> pa.RecordBatch:
+        out: list[list] = [[], [], []]
+        for t, c in zip(texts, cuts, strict=True):
+            w = t.as_py().encode().split()
+            kept, at = [], 0
+            for low, high in c or ():
+                kept.extend(w[at : max(at, low)])
+                at = max(at, high)
+            kept.extend(w[at:])
+            joined = b" ".join(kept)
+            out[0].append(len(w))
+            out[1].append(len(w) - len(kept))
+            out[2].append(hashlib.sha256(joined).hexdigest() if digest else joined.decode())
+        return pa.RecordBatch.from_arrays([ids, pa.array(out[0], pa.int64()), pa.array(out[1], pa.int64()), pa.array(out[2], pa.string())], names=["doc_id", "n_words", "n_removed", name])
+
+    def keys(b: pa.RecordBatch) -> tuple[np.ndarray, np.ndarray]:
+        key = np.concatenate([_text_key(data, offsets) for _, _, data, offsets in V.steps(b, 1)])
+        return key, known(marked.value, key.view(np.uint64))
+
+    def whole(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for b in batches:
-            keys = [_text_key(data, offsets) for _, _, data, offsets in V.steps(b, 1)]
-            key = np.concatenate(keys) if keys else np.zeros(0, np.int64)
-            yield pa.RecordBatch.from_arrays([b.column(0), b.column(1), pa.array(_ids(b)), pa.array(key)], names=["doc_id", "text", "_id", "_key"])
+            if b.num_rows:
+                b = b.filter(pa.array(~keys(b)[1]))
+                yield result(b.column(0), b.column(1), [None] * b.num_rows)
 
-    texts = map_arrow(rows, keyed, "doc_id long, text string, _id long, _key long")
-    both = texts.join(marks.hint("shuffle_hash"), ["_id", "_key"], "left").select("doc_id", "text", "cut")
+    def perhaps_cut(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        for b in batches:
+            if b.num_rows:
+                key, hit = keys(b)
+                out = pa.RecordBatch.from_arrays([b.column(0), b.column(1), pa.array(_ids(b)), pa.array(key)], names=["doc_id", "text", "_id", "_key"])
+                yield out.filter(pa.array(hit))
 
     def cut(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for b in batches:
-            out: list[list] = [[], [], []]
-            for t, c in zip(b.column(1), b.column(2), strict=True):
-                w = t.as_py().encode().split()
-                n, kept, at = len(w), [], 0
-                for r in c.as_py() or ():
-                    kept.extend(w[at : max(at, r["low"])])
-                    at = max(at, r["high"])
-                kept.extend(w[at:])
-                joined = b" ".join(kept)
-                out[0].append(n)
-                out[1].append(n - len(kept))
-                out[2].append(hashlib.sha256(joined).hexdigest() if digest else joined.decode())
-            yield pa.RecordBatch.from_arrays([b.column(0), pa.array(out[0], pa.int64()), pa.array(out[1], pa.int64()), pa.array(out[2], pa.string())], names=["doc_id", "n_words", "n_removed", name])
+            yield result(b.column(0), b.column(1), [[(r["low"], r["high"]) for r in c.as_py() or ()] for c in b.column(2)])
 
-    name = "kept_sha256" if digest else "kept"
-    return map_arrow(both, cut, f"doc_id long, n_words long, n_removed long, {name} string")
+    # texts without a mark pass as they lie; only the others move to their marks
+    some = map_arrow(rows, perhaps_cut, "doc_id long, text string, _id long, _key long").join(marks.hint("shuffle_hash"), ["_id", "_key"], "left")
+    return map_arrow(rows, whole, schema).unionByName(map_arrow(some.select("doc_id", "text", "cut"), cut, schema))
