@@ -98,17 +98,6 @@ def register_mask_function(spark, name: str = "kw_mask") -> None:
     )
 
 
-def tokenize_with(function):
-    """A pandas UDF around ``function(str) -> list[str]`` for tokenizers Spark lacks; slower than ``tokens``."""
-    import pandas as pd
-
-    @F.pandas_udf("array<string>")
-    def udf(text: pd.Series) -> pd.Series:
-        return text.fillna("").map(function)
-
-    return udf
-
-
 def normalise_words(text: str) -> list[str]:
     """The driver's copy of ``tokens`` for a short string."""
     return re.findall(r"[^\W_]+", text.lower())
