@@ -30,7 +30,9 @@ from pyspark.sql import functions as F
 from keyweave.llm._shared import map_arrow, text_of
 
 #: Pieces in each of the two generations that a worker remembers.
-MEMORY = 250_000
+MEMORY = 100_000
+#: Transitions looked up before that a worker keeps in its table.
+ARCS = 300_000
 
 #: Pieces of these characters only are composed already, fold one to one, and hold no white space.
 _LATIN = re.compile("[!-~\\u00c0-\\u00d6\\u00d8-\\u00f6\\u00f8-\\u00ff]+")
@@ -86,8 +88,16 @@ class TokenAutomaton:
         self.after: dict[int, int] = {}  # label -> state its arcs enter now
         self.born: dict[int, tuple[int, int]] = {}  # label -> (its left part, the last state that existed at its birth)
         current: dict[int, int] = {}
+        self._arcs: dict[int, bool] = {}
+        self.without_arcs: set[int] = set()
         for u, v in merges:
             left, right, whole = vocab[u], vocab[v], vocab[u + v]
+            if not self.has_arc(current.get(left, 0), right):
+                # v never stands behind u any more when this merge's turn comes: it does nothing
+                if whole not in self.born:
+                    self.without_arcs.add(whole)
+                continue
+            self.without_arcs.discard(whole)
             entered = current.get(right, 0)
             if whole not in self.born:
                 self.born[whole] = (left, len(self.parent))
@@ -96,7 +106,6 @@ class TokenAutomaton:
             self.removed.append(right)
             current[left] = len(self.parent) - 1
         self.after = current
-        self._arcs: dict[tuple[int, int], bool] = {}
         self.trie: dict = {}
         for token, label in vocab.items():
             node = self.trie
@@ -106,15 +115,17 @@ class TokenAutomaton:
 
     def has_arc(self, state: int, label: int) -> bool:
         """Is there an arc with this label out of this state of the final automaton?"""
-        key = (state, label)
+        key = state << 20 | label
         known = self._arcs.get(key)
         if known is None:
-            known = self._arcs[key] = self._derive(state, label)
-            if len(self._arcs) > 2_000_000:
+            if len(self._arcs) >= ARCS:
                 self._arcs.clear()
+            known = self._arcs[key] = self._derive(state, label)
         return known
 
     def _derive(self, state: int, label: int) -> bool:
+        if label in self.without_arcs:
+            return False
         left, since = self.born.get(label, (-1, 0))
         while state > since and state > 0:
             if self.removed[state] == label:
@@ -141,7 +152,7 @@ class TokenAutomaton:
                         break
                 label = node.get("")
                 if label is not None and label_at[i + 1] < 0:
-                    ok = arcs.get((state, label))
+                    ok = arcs.get(state << 20 | label)
                     if self.has_arc(state, label) if ok is None else ok:
                         label_at[i + 1], length_at[i + 1], state_at[i + 1] = label, i + 1 - j, after.get(label, 0)
         out, i = [], n
@@ -227,6 +238,12 @@ class WordCodec:
         return count, " ".join(ids), " ".join(out)
 
 
+    def forget(self) -> None:
+        """Drop what was remembered, so that a reused worker is small again."""
+        self._words, self._pieces = Memory(), Memory()
+        self.automaton._arcs.clear()
+
+
 _codecs: dict[str, WordCodec] = {}
 
 
@@ -246,6 +263,7 @@ def encode_documents(docs: DataFrame, path: str, doc_id: str = "doc_id", text: s
                 part = b.slice(start, 256)
                 ids = [[int(x) for x in c.texts(t)[1].split()] for t in part.column(1).to_pylist()]
                 yield pa.RecordBatch.from_arrays([part.column(0), pa.array(ids, pa.list_(pa.int32()))], names=["doc_id", "ids"])
+        c.forget()
 
     return map_arrow(docs.select(F.col(doc_id).alias("doc_id"), text_of(text).alias("text")), run, "doc_id long, ids array<int>")
 
@@ -276,5 +294,6 @@ def digest(docs: DataFrame, path: str, doc_id: str = "doc_id", text: str = "text
             yield pa.RecordBatch.from_arrays(
                 [b.column(0), pa.array(n, pa.int64()), pa.array(ids, pa.string()), pa.array(out, pa.string())], names=["doc_id", "n_tokens", "ids_sha256", "decoded_sha256"]
             )
+        c.forget()
 
     return map_arrow(docs.select(F.col(doc_id).alias("doc_id"), text_of(text).alias("text")), run, "doc_id long, n_tokens long, ids_sha256 string, decoded_sha256 string")
