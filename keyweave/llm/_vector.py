@@ -13,7 +13,7 @@ import pyarrow as pa
 import pyarrow.compute as pc
 
 #: Text bytes that one numpy step holds; a longer single text is a step of its own.
-STEP_BYTES = 1 << 20
+STEP_BYTES = 1 << 19
 
 _rng = np.random.Generator(np.random.PCG64(20240917))
 _SPACE = np.zeros(256, bool)
@@ -37,7 +37,7 @@ class Poly:
 
     def _powers(self, n: int) -> None:
         if len(self.up) < n:
-            n = max(n, 2 * STEP_BYTES)
+            n = max(n, STEP_BYTES + STEP_BYTES // 4)
             for name, base in (("up", self.base), ("down", self.inverse)):
                 p = np.ones(n, np.uint64)
                 p[1:] = np.uint64(base)
@@ -66,7 +66,9 @@ EXACT, EXACT2, FOLDED = Poly(False), Poly(False), Poly(True)
 
 def steps(batch: pa.RecordBatch, column: int, size: int = STEP_BYTES) -> Iterator[tuple[int, int, np.ndarray, np.ndarray]]:
     """(first row, row after the last, bytes, row offsets in them) for runs of rows of about ``size`` bytes; nulls are empty."""
-    text = pc.fill_null(batch.column(column).cast(pa.large_string()), "")
+    text = batch.column(column).cast(pa.large_string())
+    if text.null_count:
+        text = pc.fill_null(text, "")
     offsets = np.frombuffer(text.buffers()[1], np.int64, len(text) + 1, 8 * text.offset)
     raw = text.buffers()[2]
     data = np.frombuffer(raw, np.uint8) if raw is not None and raw.size else np.zeros(0, np.uint8)

@@ -6,9 +6,9 @@
    (a signature sorts out hopeless pairs first; groups only save work, they decide nothing).
    Large groups are stored as blocks of bounded size.
 3. The matrix holds, for each block, the union of its members' tokens - of those that come
-   first in one global order, rare ones first, since sets over the threshold must share one of
-   them. Each set, as a query, meets the blocks of other groups with which it shares such a
-   token at places that still allow the needed overlap.
+   first in one global order, rare ones first, since sets over the threshold must share some of
+   them. Each set, as a query, meets the blocks of other groups with which it shares enough such
+   tokens at places that still allow the needed overlap.
 4. For each query and block left the overlap with the block's whole token union is counted; only
    a block whose bound qualifies is opened, and its members are verified exactly.
 
@@ -33,11 +33,15 @@ from pyspark.sql import functions as F
 
 from keyweave.llm import _vector as V
 from keyweave.llm._graph import bit_table, components, known
-from keyweave.llm._shared import map_arrow, text_of, written
+from keyweave.llm._shared import map_arrow, release, small_batches, text_of, written
 
 CELL_BITS = 18
 #: Members of a block, leaders of an extreme hash, signature bins, and the share of equal bins worth a verification.
 BLOCK, SIGNATURE_BINS, SIGNATURE_SHARE = 32, 32, 0.7
+#: First tokens that a query and a block must share at least, where the threshold lets one ask for so many.
+SHARED_FIRST = 3
+#: Bytes of sets that go out in one batch.
+SET_BYTES = 4 << 20
 NO_ID = 2**63 - 1
 
 _BIN_STARTS = (np.arange(SIGNATURE_BINS, dtype=np.uint64) << np.uint64(64 - 5)).astype(np.uint64)
@@ -76,6 +80,15 @@ def _cell(tokens: np.ndarray) -> np.ndarray:
     return (tokens >> np.uint64(64 - CELL_BITS)).astype(np.int64)
 
 
+def _digest(tokens: np.ndarray) -> int:
+    return int(np.frombuffer(hashlib.blake2b(tokens.tobytes(), digest_size=16).digest(), np.int64)[0])
+
+
+def _node(doc: int, digest: int) -> int:
+    """One long for (id, digest). Sets that should share one are both verified, so no result hangs on it."""
+    return int(V.mix(np.array([doc], np.int64).view(np.uint64) * np.uint64(0x9E3779B97F4A7C15) ^ np.array([digest], np.int64).view(np.uint64)).view(np.int64)[0])
+
+
 def _digests(rows: DataFrame, k: int) -> DataFrame:
     """(id, n, d1, d2, cells): a set's size and 128-bit digest; at each partition's end a row of cell counts instead."""
 
@@ -96,53 +109,54 @@ def _digests(rows: DataFrame, k: int) -> DataFrame:
     return map_arrow(rows, run, "id long, n int, d1 long, d2 long, cells array<long>")
 
 
-def _profiles(rows: DataFrame, counts, k: int, num: int, den: int, least: int) -> DataFrame:
-    """(id, d1, n, spread, signature, keys, prefix) of texts whose sets have at least ``least`` shingles."""
+def _profiles(rows: DataFrame, counts, k: int, num: int, den: int, least: int, shared: int) -> DataFrame:
+    """(h, id, d1, n, spread, signature, keys, prefix) of texts whose sets have at least ``least`` shingles; h stands for (id, d1)."""
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         cells = counts.value
         weight = np.log(np.maximum(cells, 1)).astype(np.float32)
         for b in batches:
-            ids, out = _ids(b), [[], [], [], [], [], [], []]
+            ids, out = _ids(b), [[] for _ in range(8)]
             for r, s in sets_of(b, k):
                 n = len(s)
                 if n < least:
                     continue
                 c = _cell(s)
-                order = np.lexsort((s, cells[c]))[: n - _ceil(num * n, den) + 1]
+                order = np.lexsort((s, cells[c]))[: n - _ceil(num * n, den) + shared]
                 at = np.searchsorted(s, _BIN_STARTS)
                 high = np.append(s, np.uint64(0))[at]
                 in_bin = (high >> np.uint64(59)) == np.arange(SIGNATURE_BINS, dtype=np.uint64)
                 signature = np.where(in_bin & (at < n), high, np.uint64(0)).astype(np.uint16)
                 middle = s[min(int(at[SIGNATURE_BINS // 2]), n - 1)]
-                values = (ids[r], int(np.frombuffer(hashlib.blake2b(s.tobytes(), digest_size=16).digest()[:8], np.int64)[0]), n, -float(weight[c].mean()), signature.tobytes(), _long([s[0], s[-1], middle]), _long(s[order]))
+                d1 = _digest(s)
+                values = (_node(ids[r], d1), ids[r], d1, n, -float(weight[c].mean()), signature.tobytes(), _long([s[0], s[-1], middle]), _long(s[order]))
                 for o, v in zip(out, values, strict=True):
                     o.append(v)
             longs = pa.list_(pa.int64())
-            kinds = (pa.int64(), pa.int64(), pa.int32(), pa.float32(), pa.binary(), longs, longs)
-            yield pa.RecordBatch.from_arrays([pa.array(o, t) for o, t in zip(out, kinds, strict=True)], names=["id", "d1", "n", "spread", "signature", "keys", "prefix"])
+            kinds = (pa.int64(), pa.int64(), pa.int64(), pa.int32(), pa.float32(), pa.binary(), longs, longs)
+            yield pa.RecordBatch.from_arrays([pa.array(o, t) for o, t in zip(out, kinds, strict=True)], names=["h", "id", "d1", "n", "spread", "signature", "keys", "prefix"])
 
-    return map_arrow(rows, run, "id long, d1 long, n int, spread float, signature binary, keys array<long>, prefix array<long>")
+    return map_arrow(rows, run, "h long, id long, d1 long, n int, spread float, signature binary, keys array<long>, prefix array<long>")
 
 
 def _leader_pairs(profiles: DataFrame, num: int, den: int) -> DataFrame:
-    """(q, block): a set and a leader of one of its extreme hashes that may be over the threshold with it."""
-    met = profiles.select("id", "n", "spread", "signature", F.posexplode("keys").alias("i", "key"))
-    who = F.struct("id", "n", "signature")
+    """(q, block): a set and a leader of one of its extreme hashes that may be over the threshold with it; both by h."""
+    met = profiles.select("h", "n", "spread", "signature", F.posexplode("keys").alias("i", "key"))
+    who = F.struct("h", "n", "signature")
     leaders = (
         met.groupBy("i", "key")
         .agg(
             F.count("*").alias("members"),
-            F.min_by(who, F.struct("spread", "id")).alias("l0"),
-            F.min_by(who, F.xxhash64("id", F.lit(1))).alias("l1"),
-            F.min_by(who, F.xxhash64("id", F.lit(2))).alias("l2"),
+            F.min_by(who, F.struct("spread", "h")).alias("l0"),
+            F.min_by(who, F.xxhash64("h", F.lit(1))).alias("l1"),
+            F.min_by(who, F.xxhash64("h", F.lit(2))).alias("l2"),
         )
         .where("members > 1")
         .select("i", "key", F.explode(F.array_distinct(F.array("l0", "l1", "l2"))).alias("l"))
     )
     low, high = F.least(F.col("n"), F.col("l.n")), F.greatest(F.col("n"), F.col("l.n"))
-    pairs = met.join(leaders, ["i", "key"]).where((F.col("id") != F.col("l.id")) & (low * den >= high * num))
-    pairs = pairs.select("id", F.col("l.id").alias("leader"), "signature", F.col("l.signature").alias("other"))
+    pairs = met.join(leaders, ["i", "key"]).where((F.col("h") != F.col("l.h")) & (low * den >= high * num))
+    pairs = pairs.select("h", F.col("l.h").alias("leader"), "signature", F.col("l.signature").alias("other"))
 
     def alike(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for b in batches:
@@ -150,24 +164,30 @@ def _leader_pairs(profiles: DataFrame, num: int, den: int) -> DataFrame:
             ok = pa.array((x == y).mean(axis=1) >= SIGNATURE_SHARE)
             yield pa.RecordBatch.from_arrays([b.column(0).filter(ok), b.column(1).filter(ok)], names=["q", "block"])
 
-    return map_arrow(pairs, alike, "q long, block long").distinct()
+    # of a pair that is met from both sides one is enough
+    return map_arrow(pairs, alike, "q long, block long").select(F.greatest("q", "block").alias("q"), F.least("q", "block").alias("block")).distinct()
 
 
 def _sets(rows: DataFrame, wanted: DataFrame, k: int) -> DataFrame:
-    """(id, d1, tokens) of the texts whose id is in ``wanted``: a bit table lets the workers pass by most of the others."""
+    """(h, id, tokens) of texts whose h is in ``wanted``, and of few others: a bit table tells the workers which to pass by."""
     table = rows.sparkSession.sparkContext.broadcast(bit_table(wanted))
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for b in batches:
-            b = b.filter(pa.array(known(table.value, _ids(b).view(np.uint64))))
-            ids, out = _ids(b), [[], [], []]
+            ids, out, held = _ids(b), [[], [], []], 0
             for r, s in sets_of(b, k):
-                out[0].append(ids[r])
-                out[1].append(int(np.frombuffer(hashlib.blake2b(s.tobytes(), digest_size=16).digest()[:8], np.int64)[0]))
-                out[2].append(s.tobytes())
-            yield pa.RecordBatch.from_arrays([pa.array(o, t) for o, t in zip(out, (pa.int64(), pa.int64(), pa.binary()), strict=True)], names=["id", "d1", "tokens"])
+                h = _node(ids[r], _digest(s))
+                if known(table.value, np.array([h], np.int64).view(np.uint64))[0]:
+                    for o, v in zip(out, (h, ids[r], s.tobytes()), strict=True):
+                        o.append(v)
+                    held += 8 * len(s)
+                    if held > SET_BYTES:
+                        yield pa.RecordBatch.from_arrays([pa.array(o, t) for o, t in zip(out, kinds, strict=True)], names=["h", "id", "tokens"])
+                        out, held = [[], [], []], 0
+            yield pa.RecordBatch.from_arrays([pa.array(o, t) for o, t in zip(out, kinds, strict=True)], names=["h", "id", "tokens"])
 
-    return map_arrow(rows, run, "id long, d1 long, tokens binary").join(wanted.select("id"), "id", "left_semi")
+    kinds = (pa.int64(), pa.int64(), pa.binary())
+    return map_arrow(rows, run, "h long, id long, tokens binary")
 
 
 def verify(query: np.ndarray, members: list[tuple[int, np.ndarray]], num: int, den: int) -> list[int]:
@@ -191,14 +211,18 @@ def verify(query: np.ndarray, members: list[tuple[int, np.ndarray]], num: int, d
     return out
 
 
-def _links(rows: DataFrame, reps: DataFrame, pairs: DataFrame, blocks: DataFrame, k: int, num: int, den: int) -> DataFrame:
-    """(a, b): verified links between queries and members, from pairs(q, block) and blocks(block, id)."""
-    pairs, blocks = written(pairs, "query-blocks"), written(blocks, "block-members")
-    wanted = written(pairs.select(F.col("q").alias("id")).unionByName(blocks.select("id")).distinct(), "wanted")
-    sets = _sets(rows, wanted, k).join(reps.select("id", "d1"), ["id", "d1"])
-    sets = written(sets.select("id", "tokens"), "sets")
-    payload = blocks.join(sets, "id").groupBy("block").agg(F.collect_list(F.struct("id", "tokens")).alias("members"))
-    opened = pairs.join(sets.withColumnsRenamed({"id": "q"}), "q").join(payload, "block").select("q", "tokens", "members")
+def _links(rows: DataFrame, pairs: DataFrame, blocks: DataFrame | None, k: int, num: int, den: int) -> DataFrame:
+    """(a, b): verified links by id between queries and members, from pairs(q, block) and blocks(block, h); no blocks: a block is one set's h.
+
+    Sets are made anew from the texts that are needed, so none is stored; a set moves to its pairs and then to its blocks.
+    """
+    one = F.struct("id", "tokens")
+    if blocks is None:
+        payload = _sets(rows, pairs.select("block").distinct(), k).select(F.col("h").alias("block"), F.array(one).alias("members"))
+    else:
+        payload = _sets(rows, blocks.select("h").distinct(), k).join(blocks, "h").groupBy("block").agg(F.collect_list(one).alias("members"))
+    queries = _sets(rows, pairs.select("q").distinct(), k).withColumnsRenamed({"h": "q", "id": "q_id", "tokens": "q_tokens"})
+    opened = pairs.join(queries, "q").join(payload, "block").select("q_id", "q_tokens", "members")
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for b in batches:
@@ -213,33 +237,45 @@ def _links(rows: DataFrame, reps: DataFrame, pairs: DataFrame, blocks: DataFrame
     return map_arrow(opened, run, "a long, b long")
 
 
-def _candidates(profiles: DataFrame, groups: DataFrame, num: int, den: int) -> tuple[DataFrame, DataFrame]:
-    """(q, block) pairs of different groups worth opening, and the blocks' members."""
+def _candidates(profiles: DataFrame, groups: DataFrame, num: int, den: int, shared: int) -> tuple[DataFrame, DataFrame]:
+    """(q, block) pairs of different groups worth opening, and the blocks' members.
+
+    Of the tokens two sets share, in the global order, the j-th leaves at least need - j more in
+    either set; so the first ``shared`` of them stand within need - shared + 1 of the ends.
+    """
     sizes = groups.groupBy(F.col("component").alias("gid")).agg(F.count("*").alias("size"))
     member = (
         profiles.join(groups, profiles["id"] == groups["node"], "left")
         .withColumn("gid", F.coalesce("component", "id")).drop("node", "component").join(sizes, "gid", "left")
         .withColumn("block", F.xxhash64("gid", F.pmod(F.xxhash64("id"), F.ceil(F.coalesce("size", F.lit(1)) / BLOCK))))
     )
-    member = written(member.select("id", "n", "gid", "block", "prefix"), "members")
-    tokens = member.select("id", "n", "gid", "block", F.posexplode("prefix").alias("pos", "token"))
+    member = written(member.select("h", "n", "gid", "block", "prefix"), "members")
+    tokens = member.select("h", "n", "gid", "block", F.posexplode("prefix").alias("pos", "token"))
     # a token of one group alone can link nothing
     mixed = tokens.groupBy("token").agg(F.min("gid").alias("low"), F.max("gid").alias("high")).where("low < high").select("token")
-    tokens = written(tokens.join(mixed, "token", "left_semi"), "matrix-tokens")
+    # dealt by token once: the semi-join, the matrix and its join with the queries all stay in place
+    tokens = tokens.join(mixed, "token", "left_semi")
     matrix = tokens.groupBy("token", "gid", "block").agg(F.min("n").alias("min_n"), F.max("n").alias("max_n"), F.max(F.col("n") - F.col("pos")).alias("rest"))
-    q = tokens.select("token", F.col("id").alias("q"), F.col("n").alias("qn"), F.col("gid").alias("qg"), (F.col("n") - F.col("pos")).alias("left"))
+    q = tokens.select("token", F.col("h").alias("q"), F.col("n").alias("qn"), F.col("gid").alias("qg"), (F.col("n") - F.col("pos")).alias("left"))
     smallest = F.greatest(F.col("min_n"), F.ceil(F.col("qn") * num / den))
     need = F.ceil((F.col("qn") + smallest) * num / F.lit(num + den))
     fits: Column = (F.col("qg") < F.col("gid")) & (F.col("max_n") * den >= F.col("qn") * num) & (F.col("qn") * den >= F.col("min_n") * num)
-    pairs = q.join(matrix, "token").where(fits & (F.col("left") >= need) & (F.col("rest") >= need)).select("q", "block").distinct()
-    return pairs, member.select("block", "id")
+    pairs = q.join(matrix, "token").where(fits & (F.col("left") > need - shared) & (F.col("rest") > need - shared)).groupBy("q", "block").count().where(F.col("count") >= shared).select("q", "block")
+    return pairs, member.select("block", "h")
 
 
 def near_duplicates(docs: DataFrame, doc_id: str = "doc_id", text: str = "text", k: int = 3, num: int = 90, den: int = 100) -> DataFrame:
     """(doc_id, n_shingles, component_id) of every row: links are sets with den * both >= num * either."""
     rows = docs.select(F.col(doc_id).cast("long").alias("id"), text_of(text).alias("text"))
     spark = docs.sparkSession
+    with small_batches(spark, 1_000):
+        return _near_duplicates(rows, k, num, den)
+
+
+def _near_duplicates(rows: DataFrame, k: int, num: int, den: int) -> DataFrame:
+    spark = rows.sparkSession
     least = next(n for n in range(1, den + 2) if den * n >= num * (n + 1))  # smaller sets can only link with equals
+    shared = max(1, min(SHARED_FIRST, _ceil(num * (2 * least + 1), num + den)))
     first = written(_digests(rows, k), "digests")
     digests = first.where("cells is null").select("id", "n", "d1", "d2")
     counted = first.where("cells is not null").select(F.posexplode("cells").alias("cell", "c")).groupBy("cell").agg(F.sum("c").alias("c")).toArrow()
@@ -248,20 +284,22 @@ def near_duplicates(docs: DataFrame, doc_id: str = "doc_id", text: str = "text",
     same = digests.where("n > 0").groupBy("n", "d1", "d2").agg(F.min("id").alias("rep"))
     reps = written(same, "representatives")
     ids = reps.where(F.col("n") >= least).select(F.col("rep").alias("id"), "d1")
-    profiles = _profiles(rows, spark.sparkContext.broadcast(cells), k, num, den, least)
+    profiles = _profiles(rows, spark.sparkContext.broadcast(cells), k, num, den, least, shared)
     profiles = written(profiles.join(ids, ["id", "d1"]).dropDuplicates(["id"]), "profiles")
 
-    leaders = _leader_pairs(profiles, num, den)
-    leaders = written(leaders, "leader-pairs")
-    near = _links(rows, profiles, leaders, leaders.select("block", F.col("block").alias("id")).distinct(), k, num, den)
-    near = written(near, "leader-links")
+    leaders = written(_leader_pairs(profiles, num, den), "leader-pairs")
+    with small_batches(spark):
+        near = written(_links(rows, leaders, None, k, num, den), "leader-links")
+    release(spark)
     groups = written(components(near), "groups")
-    pairs, members = _candidates(profiles, groups, num, den)
+    pairs, members = _candidates(profiles, groups, num, den, shared)
     pairs = written(pairs, "candidates")
-    members = members.join(pairs.select("block").distinct(), "block", "left_semi")
-    links = _links(rows, profiles, pairs, members, k, num, den)
-    all_links = near.unionByName(written(links, "cross-links"))
-    found = written(components(all_links), "components")
+    members = written(members.join(pairs.select("block").distinct(), "block", "left_semi"), "block-members")
+    release(spark)
+    with small_batches(spark):
+        links = written(_links(rows, pairs, members, k, num, den), "cross-links")
+    release(spark)
+    found = written(components(near.unionByName(links)), "components")
 
     named = reps.join(found.withColumnRenamed("node", "rep"), "rep", "left").select("n", "d1", "d2", F.coalesce("component", "rep").alias("c"))
     out = digests.join(named, ["n", "d1", "d2"], "left").withColumn("c", F.coalesce("c", "id"))
