@@ -56,11 +56,15 @@ def prepare(spark: SparkSession, path: str, graph: SchemaGraph | str, words: Ite
     scratch = scratch_dir(spark)
     masked = masked_relations(spark, path, graph, query)
     if store_masks:
-        for name, df in masked.items():
-            schema = df.schema
+
+        def store(name: str) -> tuple[str, DataFrame]:
+            df = masked[name]
             df.write.partitionBy("kw_mask").parquet(f"{scratch}/masked/{name}")
-            back = spark.read.schema(schema).parquet(f"{scratch}/masked/{name}")
-            masked[name] = back
+            return name, spark.read.schema(df.schema).parquet(f"{scratch}/masked/{name}")
+
+        # independent small jobs: submitted together, they fill the cluster
+        with ThreadPoolExecutor(max_workers=len(masked)) as pool:
+            masked = dict(pool.map(store, list(masked)))
     stats = measured(spark, path, graph, query, masked)
     present: dict[str, set[int]] = {}
     for (rel, mask), n in stats.sets.items():
