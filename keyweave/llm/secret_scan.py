@@ -17,6 +17,7 @@ taken whole.
 from __future__ import annotations
 
 from pyspark.sql import Column, DataFrame
+from pyspark.sql import Window as W
 from pyspark.sql import functions as F
 
 from keyweave.llm._shared import text_of, written
@@ -147,22 +148,21 @@ def scan(docs: DataFrame, text: str = "text", fdr: float = FDR) -> DataFrame:
     p_bin = F.least(F.floor(-F.log10(F.greatest(F.col("r.t.p"), F.lit(1e-10))) * (P_BINS / 10)), F.lit(P_BINS)).cast("int")
     cells = rows.select(F.explode("_runs").alias("r")).where("r.t is not null").groupBy(stratum.alias("s"), p_bin.alias("b")).count()
     # at most encodings x log2(length) x P_BINS cells; smallest p first is the largest bin first
-    cells = cells.alias("c").join(
-        cells.groupBy("s").agg(F.sum("count").alias("m"), F.sort_array(F.collect_list(F.struct("b", "count"))).alias("cells")), "s"
-    )
-    ranked = cells.withColumn("rank", F.aggregate(F.filter("cells", lambda x: x["b"] >= F.col("b")), F.lit(0).cast("long"), lambda a, x: a + x["count"]))
+    line = W.partitionBy("s")
+    ranked = cells.withColumn("m", F.sum("count").over(line)).withColumn("rank", F.sum("count").over(line.orderBy(F.desc("b"))))
     cut = ranked.where(F.pow(F.lit(10.0), -F.col("b") * 10 / P_BINS) <= F.lit(fdr) * F.col("rank") / F.col("m")).groupBy("s").agg(F.min("b").alias("b"))
-    cuts = cut.agg(F.map_from_entries(F.collect_list(F.struct("s", "b"))).alias("_cut"))
-    rows = rows.join(F.broadcast(cuts))
+    # one row for each stratum at most: encodings x log2(length)
+    cuts = {r["s"]: r["b"] for r in cut.collect()}
+    cut_of = F.create_map(*[F.lit(x) for pair in cuts.items() for x in pair]) if cuts else F.create_map(F.lit(""), F.lit(0))
 
     def random_like(r: Column) -> Column:
         t = r["t"]
         key = F.concat_ws("/", t["encoding"], F.floor(F.log2(t["n"])).cast("string"))
         b = F.least(F.floor(-F.log10(F.greatest(t["p"], F.lit(1e-10))) * (P_BINS / 10)), F.lit(P_BINS))
-        return t.isNotNull() & (t["encoding"] != "decimal") & (t["p"] > fdr) & (b < F.coalesce(F.try_element_at("_cut", key), F.lit(P_BINS + 1)))
+        return t.isNotNull() & (t["encoding"] != "decimal") & (t["p"] > fdr) & (b < F.coalesce(F.try_element_at(cut_of, key), F.lit(P_BINS + 1)))
 
     more = _kind(F.filter("_runs", random_like), "random")
-    return rows.withColumn("_spans", F.sort_array(F.concat("_base", more))).withColumn("_base", F.sort_array("_base")).drop("_runs", "_cut")
+    return rows.withColumn("_spans", F.sort_array(F.concat("_base", more))).withColumn("_base", F.sort_array("_base")).drop("_runs")
 
 
 def digest(scanned: DataFrame) -> DataFrame:
