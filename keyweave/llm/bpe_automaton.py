@@ -7,9 +7,8 @@ new label uv, whose arcs run from every state that had an arc u at that time and
 state that v entered then. So a state is (parent state, removed label), all states entered
 by one label are versions of one chain, and the whole automaton has one state per merge.
 
-A word is encoded by table-driven transitions: for each prefix exactly one last label has an
-arc from the state of the shorter prefix, found among the labels that end there. Decoding
-emits the arc labels. Pre-split pieces go through a bounded memory of pieces seen.
+A word is encoded by table-driven transitions: from each state the labels that spell what comes
+next are looked up, and the one path to the word's end is followed. Decoding emits the arc labels. Pre-split pieces go through a bounded memory of pieces seen.
 
 Defined results: null or empty text has no ids and decodes to the empty text; special
 tokens' strings in a text become their ids; repeated rows are encoded alike; texts of any
@@ -30,7 +29,7 @@ from pyspark.sql import functions as F
 from keyweave.llm._shared import map_arrow, text_of
 
 #: Pieces in each of the two generations that a worker remembers.
-MEMORY = 100_000
+MEMORY = 220_000
 #: Transitions looked up before that a worker keeps in its table.
 ARCS = 300_000
 
@@ -106,12 +105,13 @@ class TokenAutomaton:
             self.removed.append(right)
             current[left] = len(self.parent) - 1
         self.after = current
-        self.trie: dict = {}
+        # labels by their symbols; a node is [label or -1, following nodes]
+        self.trie: list = [-1, {}]
         for token, label in vocab.items():
             node = self.trie
             for symbol in [*token[: -len(end)], end] if end and token.endswith(end) else token:
-                node = node.setdefault(symbol, {})
-            node[""] = label
+                node = node[1].setdefault(symbol, [-1, {}])
+            node[0] = label
 
     def has_arc(self, state: int, label: int) -> bool:
         """Is there an arc with this label out of this state of the final automaton?"""
@@ -135,33 +135,48 @@ class TokenAutomaton:
         return left < 0 or self.has_arc(state, left)
 
     def encode(self, symbols: str, end: str = "") -> list[int]:
-        """Labels of the only path that spells ``symbols``, the last symbol marked by ``end``."""
-        n, after, arcs = len(symbols), self.after, self._arcs
-        label_at, length_at, state_at = [-1] * (n + 1), [0] * (n + 1), [0] * (n + 1)
-        for j in range(n):
-            if j and label_at[j] < 0:
-                continue
-            state, node = state_at[j], self.trie
-            for i in range(j, n):
-                node = node.get(symbols[i])
+        """Labels of the only path that spells ``symbols``, the last symbol marked by ``end``.
+
+        Longest labels are tried first and given up where no path goes on from them. Since only
+        one path spells a word, the first that reaches its end is it; a label that led nowhere
+        at a place is not tried there again, so the steps stay below labels times places.
+        """
+        n, after, arcs, trie = len(symbols), self.after, self._arcs, self.trie
+        state, at = 0, 0
+        path: list[tuple[list, int, int]] = []  # untried labels, state and place before each label taken
+        taken: list[int] = []
+        dead: set[tuple[int, int]] = set()
+        while True:
+            options, node, i = [], trie, at
+            while i < n:
+                node = node[1].get(symbols[i])
                 if node is None:
                     break
-                if i + 1 == n and end:
-                    node = node.get(end)
+                i += 1
+                if i == n and end:
+                    node = node[1].get(end)
                     if node is None:
                         break
-                label = node.get("")
-                if label is not None and label_at[i + 1] < 0:
+                if node[0] >= 0:
+                    options.append((node[0], i))
+            while True:
+                if options:
+                    label, to = options.pop()
                     ok = arcs.get(state << 20 | label)
-                    if self.has_arc(state, label) if ok is None else ok:
-                        label_at[i + 1], length_at[i + 1], state_at[i + 1] = label, i + 1 - j, after.get(label, 0)
-        out, i = [], n
-        while i > 0:
-            if label_at[i] < 0:
-                raise ValueError(f"no path spells {symbols!r}")
-            out.append(label_at[i])
-            i -= length_at[i]
-        return out[::-1]
+                    if not (self.has_arc(state, label) if ok is None else ok) or dead and (label, to) in dead:
+                        continue
+                    taken.append(label)
+                    if to == n:
+                        return taken
+                    path.append((options, state, at))
+                    state, at = after.get(label, 0), to
+                    break
+                if not path:
+                    if n == 0:
+                        return []
+                    raise ValueError(f"no path spells {symbols!r}")
+                dead.add((taken.pop(), at))
+                options, state, at = path.pop()
 
     def emit(self, ids: list[int]) -> list[str]:
         return [self.labels[i] for i in ids]
@@ -206,8 +221,10 @@ class WordCodec:
 
     def encode(self, text: str) -> list[int]:
         """Ids of one text; the special tokens' strings split it first."""
+        if not any([name in text for name in self.special]):
+            return self._plain(text)
         out: list[int] = []
-        while self.special:
+        while True:
             at, _, name = min(((p, -len(s), s) for s in self.special if (p := text.find(s)) >= 0), default=(-1, 0, ""))
             if at < 0:
                 break
