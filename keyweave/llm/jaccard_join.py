@@ -38,8 +38,8 @@ from keyweave.llm._shared import map_arrow, release, small_batches, text_of, wri
 CELL_BITS = 18
 #: Members of a block, leaders of an extreme hash, signature bins, and the share of equal bins worth a verification.
 BLOCK, SIGNATURE_BINS, SIGNATURE_SHARE = 32, 32, 0.7
-#: First tokens that a query and a block must share at least, where the threshold lets one ask for so many.
-SHARED_FIRST = 3
+#: First tokens that a query and a block must share, or all that the threshold needs where these are fewer.
+SHARED_FIRST = 8
 #: Bytes of sets that go out in one batch.
 SET_BYTES = 4 << 20
 NO_ID = 2**63 - 1
@@ -109,7 +109,7 @@ def _digests(rows: DataFrame, k: int) -> DataFrame:
     return map_arrow(rows, run, "id long, n int, d1 long, d2 long, cells array<long>")
 
 
-def _profiles(rows: DataFrame, counts, k: int, num: int, den: int, least: int, shared: int) -> DataFrame:
+def _profiles(rows: DataFrame, counts, k: int, num: int, den: int, least: int) -> DataFrame:
     """(h, id, d1, n, spread, signature, keys, prefix) of texts whose sets have at least ``least`` shingles; h stands for (id, d1)."""
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
@@ -122,7 +122,7 @@ def _profiles(rows: DataFrame, counts, k: int, num: int, den: int, least: int, s
                 if n < least:
                     continue
                 c = _cell(s)
-                order = np.lexsort((s, cells[c]))[: n - _ceil(num * n, den) + shared]
+                order = np.lexsort((s, cells[c]))[: n - _ceil(num * n, den) + SHARED_FIRST]
                 at = np.searchsorted(s, _BIN_STARTS)
                 high = np.append(s, np.uint64(0))[at]
                 in_bin = (high >> np.uint64(59)) == np.arange(SIGNATURE_BINS, dtype=np.uint64)
@@ -237,11 +237,12 @@ def _links(rows: DataFrame, pairs: DataFrame, blocks: DataFrame | None, k: int,
     return map_arrow(opened, run, "a long, b long")
 
 
-def _candidates(profiles: DataFrame, groups: DataFrame, num: int, den: int, shared: int) -> tuple[DataFrame, DataFrame]:
+def _candidates(profiles: DataFrame, groups: DataFrame, num: int, den: int) -> tuple[DataFrame, DataFrame]:
     """(q, block) pairs of different groups worth opening, and the blocks' members.
 
     Of the tokens two sets share, in the global order, the j-th leaves at least need - j more in
-    either set; so the first ``shared`` of them stand within need - shared + 1 of the ends.
+    either set. So the first SHARED_FIRST of them (all, where fewer are needed) stand at places
+    with more than need - SHARED_FIRST tokens to come, which is what the prefixes hold.
     """
     sizes = groups.groupBy(F.col("component").alias("gid")).agg(F.count("*").alias("size"))
     member = (
@@ -260,7 +261,9 @@ def _candidates(profiles: DataFrame, groups: DataFrame, num: int, den: int, shar
     smallest = F.greatest(F.col("min_n"), F.ceil(F.col("qn") * num / den))
     need = F.ceil((F.col("qn") + smallest) * num / F.lit(num + den))
     fits: Column = (F.col("qg") < F.col("gid")) & (F.col("max_n") * den >= F.col("qn") * num) & (F.col("qn") * den >= F.col("min_n") * num)
-    pairs = q.join(matrix, "token").where(fits & (F.col("left") > need - shared) & (F.col("rest") > need - shared)).groupBy("q", "block").count().where(F.col("count") >= shared).select("q", "block")
+    enough = F.least(F.lit(SHARED_FIRST), need).cast("int")
+    met = q.join(matrix, "token").where(fits & (F.col("left") > need - enough) & (F.col("rest") > need - enough))
+    pairs = met.groupBy("q", "block").agg(F.count("*").alias("met"), F.max(enough).alias("enough")).where("met >= enough").select("q", "block")
     return pairs, member.select("block", "h")
 
 
@@ -275,7 +278,6 @@ def near_duplicates(docs: DataFrame, doc_id: str = "doc_id", text: str = "text",
 def _near_duplicates(rows: DataFrame, k: int, num: int, den: int) -> DataFrame:
     spark = rows.sparkSession
     least = next(n for n in range(1, den + 2) if den * n >= num * (n + 1))  # smaller sets can only link with equals
-    shared = max(1, min(SHARED_FIRST, _ceil(num * (2 * least + 1), num + den)))
     first = written(_digests(rows, k), "digests")
     digests = first.where("cells is null").select("id", "n", "d1", "d2")
     counted = first.where("cells is not null").select(F.posexplode("cells").alias("cell", "c")).groupBy("cell").agg(F.sum("c").alias("c")).toArrow()
@@ -284,7 +286,7 @@ def _near_duplicates(rows: DataFrame, k: int, num: int, den: int) -> DataFrame:
     same = digests.where("n > 0").groupBy("n", "d1", "d2").agg(F.min("id").alias("rep"))
     reps = written(same, "representatives")
     ids = reps.where(F.col("n") >= least).select(F.col("rep").alias("id"), "d1")
-    profiles = _profiles(rows, spark.sparkContext.broadcast(cells), k, num, den, least, shared)
+    profiles = _profiles(rows, spark.sparkContext.broadcast(cells), k, num, den, least)
     profiles = written(profiles.join(ids, ["id", "d1"]).dropDuplicates(["id"]), "profiles")
 
     leaders = written(_leader_pairs(profiles, num, den), "leader-pairs")
@@ -292,7 +294,7 @@ def _near_duplicates(rows: DataFrame, k: int, num: int, den: int) -> DataFrame:
         near = written(_links(rows, leaders, None, k, num, den), "leader-links")
     release(spark)
     groups = written(components(near), "groups")
-    pairs, members = _candidates(profiles, groups, num, den, shared)
+    pairs, members = _candidates(profiles, groups, num, den)
     pairs = written(pairs, "candidates")
     members = written(members.join(pairs.select("block").distinct(), "block", "left_semi"), "block-members")
     release(spark)
