@@ -156,10 +156,11 @@ def scan(docs: DataFrame, text: str = "text", fdr: float = FDR) -> DataFrame:
     cut_of = F.create_map(*[F.lit(x) for pair in cuts.items() for x in pair]) if cuts else F.create_map(F.lit(""), F.lit(0))
 
     def random_like(r: Column) -> Column:
+        # the stratum's cut alone decides: random keys of small p stay unless the stratum has enough runs of such p
         t = r["t"]
         key = F.concat_ws("/", t["encoding"], F.floor(F.log2(t["n"])).cast("string"))
         b = F.least(F.floor(-F.log10(F.greatest(t["p"], F.lit(1e-10))) * (P_BINS / 10)), F.lit(P_BINS))
-        return t.isNotNull() & (t["encoding"] != "decimal") & (t["p"] > fdr) & (b < F.coalesce(F.try_element_at(cut_of, key), F.lit(P_BINS + 1)))
+        return t.isNotNull() & (t["encoding"] != "decimal") & (b < F.coalesce(F.try_element_at(cut_of, key), F.lit(P_BINS + 1)))
 
     more = _kind(F.filter("_runs", random_like), "random")
     return rows.withColumn("_spans", F.sort_array(F.concat("_base", more))).withColumn("_base", F.sort_array("_base")).drop("_runs")

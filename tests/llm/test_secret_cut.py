@@ -1,0 +1,22 @@
+"""The false-discovery cut of each stratum, and nothing else, tells random runs from structured ones."""
+
+import random
+from string import ascii_letters, digits
+
+from pyspark.sql import functions as F
+
+from keyweave.llm import secret_scan
+
+
+def test_cut_of_the_stratum_decides_alone(spark):
+    rng = random.Random(5)
+    keys = ["9x" + "".join(rng.choice(ascii_letters + digits) for _ in range(38)) for _ in range(300)]
+    for structured in (0, 100):
+        df = spark.createDataFrame(list(enumerate(keys + ["z1" * 20] * structured)), "doc_id long, text string")
+        p = {r["doc_id"]: r["p"] for r in df.select("doc_id", secret_scan.battery(F.col("text"))["p"].alias("p")).collect()}
+        spans = {r["doc_id"]: r["spans"] for r in secret_scan.digest(secret_scan.scan(df)).collect()}
+        cut = max((q for rank, q in enumerate(sorted(p.values()), 1) if q <= secret_scan.FDR * rank / len(p)), default=0.0)
+        # random keys that a fixed p <= FDR would lose
+        between = [i for i in p if cut < p[i] <= secret_scan.FDR]
+        assert between and all(spans[i] == "random:0:40" for i in p if p[i] > cut)
+        assert all(spans[i] == "" for i in p if i >= len(keys))
