@@ -6,6 +6,12 @@ diagonals that differ by at most e. So shared q-grams of all texts are counted i
 diagonal bands, bands that reach the bound are retained, and a banded bit-parallel alignment
 of the segment against the region verifies them and gives the edits.
 
+Shorter passages are followed along their diagonal: shared q-grams of an item and a text on one
+diagonal are joined over places where single bytes differ. Every passage of PASSAGE bytes or
+more that text and item share byte for byte is found wherever it is cut, and so is one in which
+at most EDIT_RATE of the bytes are replaced while its shared q-grams leave no gap of more than
+two q-grams. Passages with inserted or missing bytes are found for certain by whole segments only.
+
 Items come to the workers in blocks of bounded size, one pass over the texts for each block.
 
 Defined results: null and empty texts and items match nothing; items shorter than q bytes are
@@ -29,6 +35,8 @@ from keyweave.llm._shared import map_arrow, text_of
 Q = 8
 #: Bytes of a segment, step between segments, and edits per byte that still count as a copy.
 SEGMENT, STEP, EDIT_RATE = 96, 48, 0.1
+#: Bytes from which a shared passage is reported wherever it lies in its item.
+PASSAGE = 50
 #: Benchmark bytes of one block; the block is what workers get.
 BLOCK_BYTES = 4 << 20
 TABLE_BITS = 22
@@ -94,21 +102,31 @@ class Index:
 
     def __init__(self, items: list[tuple[int, str]]):
         self.segments: list[tuple[int, int, bytes, int, int]] = []
+        self.bodies: list[tuple[int, bytes, list[int]]] = []
+        values, seg, pos, own = [], [], [], []
+        whose: list[int] = []
         for item, text in items:
             body = _LOWER[np.frombuffer(text.encode(), np.uint8)].tobytes()
+            mine: list[int] = []
+            covered = 0  # grams before it belong to an earlier segment of the item
             for at, piece in cut(body):
+                g = _gram_values(np.frombuffer(piece, np.uint8))
+                values.append(g)
+                seg.append(np.full(len(g), len(self.segments), np.int64))
+                pos.append(np.arange(len(g)))
+                own.append(at + pos[-1] >= covered)
+                covered = at + len(g)
+                whose.append(len(self.bodies))
+                mine.append(len(self.segments))
                 self.segments.append((item, at, piece, *budget(len(piece))))
-        values, seg, pos = [], [], []
-        for s, (_, _, piece, _, _) in enumerate(self.segments):
-            g = _gram_values(np.frombuffer(piece, np.uint8))
-            values.append(g)
-            seg.append(np.full(len(g), s, np.int64))
-            pos.append(np.arange(len(g)))
+            self.bodies.append((item, body, mine))
         if not values:
-            values, seg, pos = [np.zeros(0, np.uint64)], [np.zeros(0, np.int64)], [np.zeros(0, np.int64)]
+            values, seg, pos, own = [np.zeros(0, np.uint64)], [np.zeros(0, np.int64)], [np.zeros(0, np.int64)], [np.zeros(0, bool)]
         v = np.concatenate(values)
         order = np.argsort(v, kind="stable")
-        v, self.seg, self.pos = v[order], np.concatenate(seg)[order], np.concatenate(pos)[order]
+        v, self.seg, self.pos, self.own = v[order], np.concatenate(seg)[order], np.concatenate(pos)[order], np.concatenate(own)[order]
+        self.whose, self.at = np.array(whose or [0], np.int64), np.array([s[1] for s in self.segments] or [0], np.int64)
+        self.longest = max((len(b) for _, b, _ in self.bodies), default=0)
         self.gram, self.first = np.unique(v, return_index=True)
         self.count = np.diff(np.append(self.first, len(v)))
         self.seen = np.zeros(1 << TABLE_BITS, bool)
@@ -116,8 +134,8 @@ class Index:
         self.edits = np.array([s[3] for s in self.segments] or [0])
         self.need = np.array([s[4] for s in self.segments] or [1])
 
-    def bands(self, data: np.ndarray, offsets: np.ndarray) -> tuple[np.ndarray, np.ndarray]:
-        """(segment, lowest diagonal) of every overlapping band that reaches its segment's bound."""
+    def hits(self, data: np.ndarray, offsets: np.ndarray) -> tuple[np.ndarray, np.ndarray]:
+        """(place in data, place in the index) of every shared q-gram."""
         none = np.zeros(0, np.int64), np.zeros(0, np.int64)
         if len(data) < Q or not len(self.gram):
             return none
@@ -133,14 +151,18 @@ class Index:
             return none
         times = self.count[k]
         ends = np.cumsum(times)
-        which = np.repeat(self.first[k] - (ends - times), times) + np.arange(ends[-1])
+        return np.repeat(at, times), np.repeat(self.first[k] - (ends - times), times) + np.arange(ends[-1])
+
+    def bands(self, data: np.ndarray, place: np.ndarray, which: np.ndarray) -> tuple[np.ndarray, np.ndarray]:
+        """(segment, lowest diagonal) of every overlapping band that reaches its segment's bound."""
+        if not len(place):
+            return np.zeros(0, np.int64), np.zeros(0, np.int64)
         s = self.seg[which]
-        diagonal = np.repeat(at, times) - self.pos[which] + SEGMENT * 2
+        diagonal = place - self.pos[which] + SEGMENT * 2
         width = self.edits[s] + 1
         band = diagonal // width
         big = np.int64(len(data) + 4 * SEGMENT)
         # a band starts at every multiple of the width and is two widths wide; one gram place counts once in it
-        place = np.repeat(at, times)
         key = np.concatenate([s * big + band, s * big + band - 1])
         mark = np.concatenate([place, place])
         order = np.lexsort((mark, key))
@@ -153,11 +175,47 @@ class Index:
         s = key // big
         return s, (key % big) * (self.edits[s] + 1) - SEGMENT * 2
 
+    def passages(self, data: np.ndarray, offsets: np.ndarray, place: np.ndarray, which: np.ndarray) -> Iterator[tuple[int, int, int, int, int]]:
+        """(body, diagonal, first byte, end byte, differing bytes) of passages of PASSAGE bytes or more along one diagonal."""
+        mine = self.own[which]
+        place, which = place[mine], which[mine]
+        if not len(place):
+            return
+        s = self.seg[which]
+        body, diagonal = self.whose[s], place - self.pos[which] - self.at[s]
+        key = body * np.int64(len(data) + self.longest + 1) + diagonal + self.longest
+        order = np.lexsort((place, key))
+        key, place, body, diagonal = key[order], place[order], body[order], diagonal[order]
+        row = np.searchsorted(offsets, place, "right")
+        near = (key[1:] == key[:-1]) & (row[1:] == row[:-1])
+        step = np.diff(place)
+
+        def chains(most: int) -> Iterator[tuple[int, int, int, int]]:
+            edge = np.flatnonzero(~(near & (step <= most)))
+            first, last = np.append(0, edge + 1), np.append(edge, len(place) - 1)
+            long = np.flatnonzero(place[last] + Q - place[first] >= PASSAGE)
+            for a, z in zip(first[long].tolist(), last[long].tolist(), strict=True):
+                yield int(body[a]), int(diagonal[a]), int(place[a]), int(place[z]) + Q
+
+        for b, d, low, high in chains(1):  # grams at every place: the same bytes
+            yield b, d, low, high, 0
+        for b, d, low, high in chains(3 * Q):
+            differ = np.frombuffer(self.bodies[b][1], np.uint8)[low - d : high - d] != data[low:high]
+            total = np.append(0, np.cumsum(differ))
+            over = total - EDIT_RATE * np.arange(len(total))
+            # the longest part that ends last among those of PASSAGE bytes within the rate
+            ends = np.flatnonzero(over[PASSAGE:] <= np.maximum.accumulate(over)[: len(over) - PASSAGE] + 1e-9) + PASSAGE
+            if total[-1] and len(ends):
+                z = int(ends[-1])
+                a = int(np.flatnonzero(over[: z - PASSAGE + 1] >= over[z] - 1e-9)[0])
+                yield b, d, low + a, low + z, int(total[z] - total[a])
+
     def matches(self, data: np.ndarray, offsets: np.ndarray) -> dict[tuple[int, int], list[int]]:
-        """{(row, item): [first byte, end byte, fewest edits, segments]} within the step's bytes."""
+        """{(row, item): [first byte, end byte, fewest edits, segments found or touched by a passage]} within the step's bytes."""
         found: dict[tuple[int, int], list] = {}
         lowered = _LOWER[data]
-        for s, d in zip(*(x.tolist() for x in self.bands(lowered, offsets)), strict=True):
+        place, which = self.hits(lowered, offsets)
+        for s, d in zip(*(x.tolist() for x in self.bands(lowered, place, which)), strict=True):
             item, _, piece, e, _ = self.segments[s]
             mid = min(max(d + e + 1, 0) + len(piece) // 2, len(data) - 1)
             row = int(np.searchsorted(offsets, mid, "right")) - 1
@@ -172,6 +230,12 @@ class Index:
             f = found.setdefault((row, item), [start, end, got[0], set()])
             f[0], f[1], f[2] = min(f[0], start), max(f[1], end), min(f[2], got[0])
             f[3].add(s)
+        for b, d, low, high, edits in self.passages(lowered, offsets, place, which):
+            item, _, mine = self.bodies[b]
+            row = int(np.searchsorted(offsets, low, "right")) - 1
+            f = found.setdefault((row, item), [low, high, edits, set()])
+            f[0], f[1], f[2] = min(f[0], low), max(f[1], high), min(f[2], edits)
+            f[3].update(s for s in mine if self.segments[s][1] < high - d and self.segments[s][1] + len(self.segments[s][2]) > low - d)
         return found
 
 
