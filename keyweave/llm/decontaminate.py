@@ -278,6 +278,18 @@ def find_contamination(docs: DataFrame, benchmark: DataFrame, doc_id: str = "doc
 
 
 def clean(docs: DataFrame, benchmark: DataFrame) -> DataFrame:
-    """``docs`` without those that hold parts of benchmark items; documents of null id stay unless their own text matches."""
-    hit = find_contamination(docs, benchmark).select("doc_id").distinct().withColumnRenamed("doc_id", "_hit")
-    return docs.join(hit, docs["doc_id"].eqNullSafe(hit["_hit"]), "left_anti")
+    """``docs`` without rows whose own text holds parts of benchmark items, whatever other rows of their id hold."""
+    left = docs
+    for items in blocks(benchmark):
+
+        def run(batches: Iterator[pa.RecordBatch], items=items) -> Iterator[pa.RecordBatch]:
+            index = Index(items)
+            for b in batches:
+                keep = np.ones(b.num_rows, bool)
+                for first, _, data, offsets in V.steps(b, b.num_columns - 1):
+                    for row, _ in index.matches(data, offsets):
+                        keep[first + row] = False
+                yield b.filter(pa.array(keep)).select(b.schema.names[:-1])
+
+        left = map_arrow(left.withColumn("_body", text_of("text")), run, docs.schema)
+    return left

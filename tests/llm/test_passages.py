@@ -42,3 +42,11 @@ def test_replaced_bytes_and_borders():
         assert not found(index, "QRS " + piece[:30] + "########" + piece[38:] + " TUV")
         # a passage that two texts share between them is in neither
         assert not found(index, "QRS " + piece[:35], piece[35:] + " TUV")
+
+
+def test_clean_judges_each_row(spark):
+    item = "the seventh bridge over the river was built of oak and iron in a single dry summer"
+    rows = [(None, "x " + item, 1), (None, "a clean text", 2), (None, None, 3), (4, item, 4), (4, "another clean text", 5), (5, "", 6)]
+    docs = spark.createDataFrame(rows, "doc_id long, text string, n_chars long")
+    left = decontaminate.clean(docs, spark.createDataFrame([(1, item)], "item_id long, text string"))
+    assert left.columns == docs.columns and sorted(r["n_chars"] for r in left.collect()) == [2, 3, 5, 6]
