@@ -17,8 +17,9 @@ near copies meets itself nowhere. The order comes from counts in a table of fixe
 (``CELL_BITS``); any order gives the same links, a good one gives fewer candidates.
 
 Defined results: texts without words have no shingle and no link; a text with fewer words than a
-shingle is one shingle, linked with its equals; null ids are nodes that never give a component
-its name unless there is no other; rows of one doc_id are one node; repeated rows are kept.
+shingle is one shingle, linked with its equals; rows of one doc_id are one node, and every text
+among them can link it; each text without an id is a node of its own, which never gives a
+component its name unless there is no other; repeated rows are kept.
 """
 
 from __future__ import annotations
@@ -89,6 +90,11 @@ def _node(doc: int, digest: int) -> int:
     return int(V.mix(np.array([doc], np.int64).view(np.uint64) * np.uint64(0x9E3779B97F4A7C15) ^ np.array([digest], np.int64).view(np.uint64)).view(np.int64)[0])
 
 
+def _graph_node(doc: str) -> Column:
+    """Node of a text in the graph of links: its id, or d1 where it has none."""
+    return F.when(F.col(doc) == NO_ID, F.col("d1")).otherwise(F.col(doc))
+
+
 def _digests(rows: DataFrame, k: int) -> DataFrame:
     """(id, n, d1, d2, cells): a set's size and 128-bit digest; at each partition's end a row of cell counts instead."""
 
@@ -169,16 +175,17 @@ def _leader_pairs(profiles: DataFrame, num: int, den: int) -> DataFrame:
 
 
 def _sets(rows: DataFrame, wanted: DataFrame, k: int) -> DataFrame:
-    """(h, id, tokens) of texts whose h is in ``wanted``, and of few others: a bit table tells the workers which to pass by."""
+    """(h, id, tokens) of texts whose h is in ``wanted``, id being the node, and of few others: a bit table tells the workers which to pass by."""
     table = rows.sparkSession.sparkContext.broadcast(bit_table(wanted))
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for b in batches:
             ids, out, held = _ids(b), [[], [], []], 0
             for r, s in sets_of(b, k):
-                h = _node(ids[r], _digest(s))
+                d1 = _digest(s)
+                h = _node(ids[r], d1)
                 if known(table.value, np.array([h], np.int64).view(np.uint64))[0]:
-                    for o, v in zip(out, (h, ids[r], s.tobytes()), strict=True):
+                    for o, v in zip(out, (h, d1 if ids[r] == NO_ID else ids[r], s.tobytes()), strict=True):
                         o.append(v)
                     held += 8 * len(s)
                     if held > SET_BYTES:
@@ -243,11 +250,14 @@ def _candidates(profiles: DataFrame, groups: DataFrame, num: int, den: int, shar
     Of the tokens two sets share, in the global order, the j-th leaves at least need - j more in
     either set; so the first ``shared`` of them stand within need - shared + 1 of the ends.
     """
-    sizes = groups.groupBy(F.col("component").alias("gid")).agg(F.count("*").alias("size"))
+    def grouped(sets: DataFrame) -> DataFrame:
+        return sets.join(groups, sets["id"] == groups["node"], "left").withColumn("gid", F.coalesce("component", "id")).drop("node", "component")
+
+    # an id may have many sets, so they are counted, not the nodes
+    sizes = grouped(profiles.select("id")).groupBy("gid").agg(F.count("*").alias("size")).where(F.col("size") > BLOCK)
     member = (
-        profiles.join(groups, profiles["id"] == groups["node"], "left")
-        .withColumn("gid", F.coalesce("component", "id")).drop("node", "component").join(sizes, "gid", "left")
-        .withColumn("block", F.xxhash64("gid", F.pmod(F.xxhash64("id"), F.ceil(F.coalesce("size", F.lit(1)) / BLOCK))))
+        grouped(profiles).join(sizes, "gid", "left")
+        .withColumn("block", F.xxhash64("gid", F.pmod(F.xxhash64("h"), F.ceil(F.coalesce("size", F.lit(1)) / BLOCK))))
     )
     member = written(member.select("h", "n", "gid", "block", "prefix"), "members")
     tokens = member.select("h", "n", "gid", "block", F.posexplode("prefix").alias("pos", "token"))
@@ -285,7 +295,7 @@ def _near_duplicates(rows: DataFrame, k: int, num: int, den: int) -> DataFrame:
     reps = written(same, "representatives")
     ids = reps.where(F.col("n") >= least).select(F.col("rep").alias("id"), "d1")
     profiles = _profiles(rows, spark.sparkContext.broadcast(cells), k, num, den, least, shared)
-    profiles = written(profiles.join(ids, ["id", "d1"]).dropDuplicates(["id"]), "profiles")
+    profiles = written(profiles.join(ids, ["id", "d1"]).dropDuplicates(["id", "d1"]).withColumn("id", _graph_node("id")), "profiles")
 
     leaders = written(_leader_pairs(profiles, num, den), "leader-pairs")
     with small_batches(spark):
@@ -299,9 +309,15 @@ def _near_duplicates(rows: DataFrame, k: int, num: int, den: int) -> DataFrame:
     with small_batches(spark):
         links = written(_links(rows, pairs, members, k, num, den), "cross-links")
     release(spark)
-    found = written(components(near.unionByName(links)), "components")
-
-    named = reps.join(found.withColumnRenamed("node", "rep"), "rep", "left").select("n", "d1", "d2", F.coalesce("component", "rep").alias("c"))
+    # an id with several texts ties their representatives together
+    owned = digests.where((F.col("n") > 0) & (F.col("id") != NO_ID))
+    several = owned.groupBy("id").agg(F.min("d1").alias("low"), F.max("d1").alias("high")).where("low < high").select("id")
+    nodes = reps.withColumn("node", _graph_node("rep"))
+    ties = owned.join(several, "id", "left_semi").distinct().join(nodes, ["n", "d1", "d2"]).select(F.col("id").alias("a"), F.col("node").alias("b"))
+    found = written(components(near.unionByName(links).unionByName(ties)), "components")
+
+    names = nodes.join(found, "node").groupBy("component").agg(F.min("rep").alias("name"))
+    named = nodes.join(found, "node", "left").join(names, "component", "left").select("n", "d1", "d2", F.coalesce("name", "rep").alias("c"))
     out = digests.join(named, ["n", "d1", "d2"], "left").withColumn("c", F.coalesce("c", "id"))
     back = lambda c: F.when(F.col(c) != NO_ID, F.col(c))
     return out.select(back("id").alias("doc_id"), F.col("n").cast("long").alias("n_shingles"), back("c").alias("component_id"))
