@@ -3,8 +3,10 @@
 A page becomes a tree of blocks. Every paragraph passes points for its length and commas to
 its ancestors (all to the parent, half to the grandparent, less further up); a container's
 points are discounted by the share of its text inside links, and by boiler-plate roles. The
-best container is kept together with siblings that score near it or read like paragraphs; within
-what is kept, menus, headers, footers, asides, forms, adverts, notices, scripts, styles and
+best container stands for the nearest article around it, or else the nearest main, which is kept
+whole, with siblings that score near it or read like paragraphs; where there is neither, all
+siblings of the best container are kept, loose text too, but for boiler-plate and those that are
+mostly links. Within what is kept, menus, headers, footers, asides, forms, adverts, notices, scripts, styles and
 comments are left out.
 
 Defined results: null, empty or textless html gives an empty text; broken markup is read as
@@ -204,6 +206,24 @@ def _score(node: Node) -> float:
     return (node.points + (BASE_SCORE.get(node.tag, 0.0) + node.weight if node.points else 0.0)) * (1 - node.linked / max(1.0, node.length))
 
 
+def _beside(best: Node) -> list[Node]:
+    """``best`` and its siblings but for boiler-plate and mostly links; text and inline elements between blocks are one sibling."""
+    siblings: list[Node] = []
+    loose = None
+    for c in best.parent.items:
+        if isinstance(c, Node) and (c.tag in BLOCK or c.tag in SKIP or c.bad):
+            siblings.append(c)
+            loose = None
+            continue
+        if loose is None:
+            loose = Node("span", best.parent, False, 0.0)
+            siblings.append(loose)
+        loose.items.append(c)
+        loose.length += len(c.strip()) if isinstance(c, str) else c.length
+        loose.linked += 0 if isinstance(c, str) else c.linked
+    return [c for c in siblings if c is best or not c.bad and c.tag not in SKIP and c.linked / max(1.0, c.length) < 0.3]
+
+
 def main_text(page: str | None) -> str:
     """The article's blocks, one a line."""
     if not page:
@@ -220,6 +240,14 @@ def main_text(page: str | None) -> str:
         stack.extend(c for c in reversed(x.items) if isinstance(c, Node))
     if best is None:
         return "\n".join(_lines([root]))
+    around, x = {}, best
+    while x is not None:
+        around.setdefault(x.tag, x)
+        x = x.parent
+    named = around.get("article") or around.get("main")
+    if named is None and best.parent is not None and best.tag not in ("body", "html"):
+        return "\n".join(_lines(_beside(best)))
+    best = named or best
     kept = [best]
     if best.parent is not None and best.tag not in ("body", "html"):
         least = max(10.0, 0.2 * _score(best))
