@@ -14,7 +14,8 @@ two q-grams. Passages with inserted or missing bytes are found for certain by wh
 
 Items come to the workers in blocks of bounded size, one pass over the texts for each block.
 
-Defined results: null and empty texts and items match nothing; items shorter than q bytes are
+Defined results: null and empty texts and items match nothing; items without an id are reported
+with a null item_id, each text once, unless the same text also has an id; items shorter than q bytes are
 left out (no q-gram can speak for them); ASCII case does not count; repeated rows are each
 reported; a text that holds an item several times gets one row for it, spanning its regions.
 """
@@ -105,7 +106,9 @@ class Index:
         self.bodies: list[tuple[int, bytes, list[int]]] = []
         values, seg, pos, own = [], [], [], []
         whose: list[int] = []
-        for item, text in items:
+        for j, (item, text) in enumerate(items):
+            if item is None:
+                item = None, j  # no id, so a key of its own
             body = _LOWER[np.frombuffer(text.encode(), np.uint8)].tobytes()
             mine: list[int] = []
             covered = 0  # grams before it belong to an earlier segment of the item
@@ -242,7 +245,10 @@ class Index:
 def blocks(benchmark: DataFrame, item_id: str = "item_id", text: str = "text") -> Iterator[list[tuple[int, str]]]:
     """Items in blocks of at most BLOCK_BYTES, streamed to the driver one partition at a time."""
     block, held = [], 0
-    for r in benchmark.select(F.col(item_id).alias("i"), F.col(text).alias("t")).where("i is not null and t is not null").toLocalIterator():
+    items = benchmark.select(F.col(item_id).alias("i"), F.col(text).alias("t")).where("t is not null")
+    named = items.where("i is not null")
+    unnamed = items.where("i is null").distinct().join(named.select("t").distinct(), "t", "left_anti").select("i", "t")
+    for r in named.unionByName(unnamed).toLocalIterator():
         size = len(r["t"].encode())
         if block and held + size > BLOCK_BYTES:
             yield block
@@ -269,7 +275,7 @@ def find_contamination(docs: DataFrame, benchmark: DataFrame, doc_id: str = "doc
                         origin = int(offsets[row])
                         chars = lambda a, z: len(data[a:z].tobytes().decode(errors="ignore"))  # noqa: B023, E731
                         at = chars(origin, start)
-                        out.append((b.column(0)[first + row].as_py(), item, at, at + chars(start, end), edits, len(segs)))
+                        out.append((b.column(0)[first + row].as_py(), None if isinstance(item, tuple) else item, at, at + chars(start, end), edits, len(segs)))
                 if out:
                     yield pa.RecordBatch.from_arrays([pa.array(x, pa.int64()) for x in zip(*out, strict=True)], names=["doc_id", "item_id", "start", "end", "edits", "segments"])
 

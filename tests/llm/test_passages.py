@@ -50,3 +50,13 @@ def test_clean_judges_each_row(spark):
     docs = spark.createDataFrame(rows, "doc_id long, text string, n_chars long")
     left = decontaminate.clean(docs, spark.createDataFrame([(1, item)], "item_id long, text string"))
     assert left.columns == docs.columns and sorted(r["n_chars"] for r in left.collect()) == [2, 3, 5, 6]
+
+
+def test_items_without_id(spark):
+    rng = random.Random(6)
+    first, second, third = (prose(rng, 90) for _ in range(3))
+    bench = spark.createDataFrame([(None, first), (1, second), (None, second), (None, None), (None, third)], "item_id long, text string")
+    docs = spark.createDataFrame([(10, "x " + first), (11, second), (12, "clean"), (13, third + " y"), (14, first + " " + third)], "doc_id long, text string")
+    got = sorted((r["doc_id"], r["item_id"]) for r in decontaminate.find_contamination(docs, bench).collect())
+    assert got == [(10, None), (11, 1), (13, None), (14, None), (14, None)]
+    assert [r["doc_id"] for r in decontaminate.clean(docs, bench).collect()] == [12]
