@@ -1,9 +1,10 @@
 """Candidate networks: all labelled join trees that can yield minimal answers, one for each isomorphism class.
 
-A tree grows leaf by leaf from a node that holds keyword 0. It is dropped as soon as it cannot
-become minimal any more: a tree that holds all keywords takes no further leaf; a leaf without a
-keyword of its own must be extended, so there may not be more of them than nodes left to add;
-and a child uses each of its foreign keys once, since a tuple refers to one parent.
+A tree is put together at its centre, a node or an edge, from branches of less than (or just) half
+its nodes, so each tree is made once and none is looked up. A tree that holds all keywords takes no
+further branch; every leaf holds a keyword that no other node has, so branches that would take a
+leaf's last one are not tried; and a child uses each of its foreign keys once, since a tuple refers
+to one parent.
 """
 
 from __future__ import annotations
@@ -106,6 +107,18 @@ def _private(nodes: tuple[Node, ...], at: int) -> int:
     return nodes[at][1] & ~others
 
 
+@dataclass(frozen=True, slots=True)
+class _Rooted:
+    """A tree hanging from its node 0: what it holds, and which of its root's foreign keys it uses."""
+
+    nodes: tuple[Node, ...]
+    edges: tuple[Edge, ...]
+    union: int
+    twice: int  # keywords on two nodes or more
+    leaves: tuple[int, ...]  # masks of the leaves but for the root
+    used: frozenset[str]
+
+
 def generate_networks(
     graph: SchemaGraph, m: int, t_max: int, label_mode: str = "complete", present: dict[str, set[int]] | None = None, max_networks: int | None = None
 ) -> list[Network]:
@@ -116,51 +129,126 @@ def generate_networks(
     """
     if m < 1 or m > 31 or t_max < 1 or label_mode not in ("complete", "disjoint"):
         raise ValueError("1..31 keywords, t_max of 1 or more, label_mode 'complete' or 'disjoint'")
-    full = (1 << m) - 1
+    full, disjoint = (1 << m) - 1, label_mode == "disjoint"
+    masks = {r.name: [k for k in (range(full + 1) if r.text else (0,)) if present is None or k in present.get(r.name, ())] for r in graph.relations}
+    rooted: dict[tuple[str, int], list[_Rooted]] = {}
+    found: list[Network] = []
 
-    def masks(relation: str, used: int) -> list[int]:
-        wanted = range(full + 1) if graph.relation(relation).text else (0,)
-        return [k for k in wanted if (present is None or k in present.get(relation, ())) and not (label_mode == "disjoint" and k & used)]
+    def keep(t: _Rooted) -> None:
+        found.append(Network(t.nodes, t.edges).canonical())
+        if max_networks and len(found) > max_networks:
+            raise OverflowError(f"more than {max_networks} networks")
+
+    def merged(t: _Rooted, branch: tuple[str, bool, _Rooted]) -> _Rooted:
+        column, from_child, b = branch
+        shift = len(t.nodes)
+        link = (0, shift, column) if from_child else (shift, 0, column)
+        edges = (*t.edges, link, *((c + shift, p + shift, f) for c, p, f in b.edges))
+        leaves = t.leaves + (b.leaves or (b.nodes[0][1],))
+        return _Rooted(t.nodes + b.nodes, edges, t.union | b.union, t.twice | b.twice | t.union & b.union, leaves, t.used | {column} if from_child else t.used)
+
+    def grow(relation: str, most: int, largest: int, done) -> None:
+        """Call ``done`` for every tree of at most ``most`` nodes rooted at ``relation`` whose branches have at most ``largest``.
+
+        Branches with the same sizes, masks and foreign key are interchangeable, and two of them never
+        meet in one tree, so it is such kinds that are combined; kinds come by the keywords they hold.
+        """
+        kinds: dict[tuple, list[tuple[str, bool, _Rooted]]] = {}
+        for edge, other, from_child in graph.neighbours(relation):
+            for size in range(1, min(largest, most - 1) + 1):
+                for b in rooted[(other, size)]:
+                    if (from_child or edge.child_col not in b.used) and (b.leaves or b.nodes[0][1]):
+                        kind = (size, b.union, b.twice, tuple(sorted(b.leaves or (b.nodes[0][1],))), edge.child_col if from_child else "")
+                        kinds.setdefault(kind, []).append((edge.child_col, from_child, b))
+        order = sorted(kinds)
+        by_union: dict[int, list[int]] = {}
+        for i, k in enumerate(order):
+            by_union.setdefault(k[1], []).append(i)
+
+        def extend(chosen: list[int], size: int, union: int, twice: int, leaves: tuple[int, ...], used: tuple[str, ...], start: tuple[str, int]) -> None:
+            done(start, [kinds[order[i]] for i in chosen], [order[i][0] for i in chosen], union)
+            if union == full or size == most:
+                return
+            after = chosen[-1] if chosen else -1
+            # a new branch must bring a keyword; disjoint labels: nothing but new ones
+            fresh = full & ~union
+            pools = _submasks(fresh) if disjoint else by_union
+            for u in pools:
+                if not u & fresh or u not in by_union:
+                    continue
+                for i in by_union[u]:
+                    if i <= after:
+                        continue
+                    s, _, t, l, f = order[i]
+                    if size + s > most or f and f in used:
+                        continue
+                    both = twice | t | union & u
+                    if all(x & ~both for x in leaves) and all(x & ~both for x in l):
+                        extend([*chosen, i], size + s, union | u, both, leaves + l, (*used, f) if f else used, start)
+
+        for mask in masks[relation]:
+            extend([], 1, mask, 0, (), (), (relation, mask))
+
+    def expand(start: Node, groups: list[list[tuple[str, bool, _Rooted]]]) -> Iterable[_Rooted]:
+        trees = [_Rooted((start,), (), start[1], 0, (), frozenset())]
+        for g in groups:
+            trees = [merged(t, b) for t in trees for b in g]
+        return trees
 
-    level: dict[str, Network] = {}
+    half = t_max // 2
+    for size in range(1, half + 1):
+        for r in graph.relations:
+            here = rooted.setdefault((r.name, size), [])
+
+            def part(start, groups, sizes, union, here=here, size=size) -> None:
+                if 1 + sum(sizes) == size and union != full:
+                    here.extend(expand(start, groups))
+
+            grow(r.name, size, size - 1, part)
     for r in graph.relations:
-        for mask in masks(r.name, 0):
-            if mask & 1:
-                n = Network(((r.name, mask),), ())
-                level[n.key] = n
-    found: list[Network] = []
-    for size in range(1, t_max + 1):
-        growing: dict[str, Network] = {}
-        for net in level.values():
-            mask = net.union_mask()
-            if mask == full:
-                if net.is_minimal(m):
-                    found.append(net.canonical())
-                continue
-            if size == t_max:
-                continue
-            for at, (rel, _) in enumerate(net.nodes):
-                used_here = {c for _, c, child in net.adjacent[at] if child}
-                for edge, other, at_is_child in graph.neighbours(rel):
-                    if at_is_child and edge.child_col in used_here:
+        # trees around one centre: every branch has less than half of the nodes
+
+        def whole(start, groups, sizes, union) -> None:
+            n = 1 + sum(sizes)
+            if union == full and (n == 1 or len(sizes) > 1 and 2 * max(sizes) < n):
+                for t in expand(start, groups):
+                    keep(t)
+
+        grow(r.name, t_max, (t_max - 1) // 2, whole)
+    for e in graph.edges:
+        # trees around a middle edge: two halves
+        for size in range(1, half + 1):
+            children: dict[int, list[_Rooted]] = {}
+            for c in rooted[(e.child, size)]:
+                if e.child_col not in c.used:
+                    children.setdefault(c.union, []).append(c)
+            for p in rooted[(e.parent, size)]:
+                for u in _submasks(full & ~p.union, p.union if not disjoint else 0):
+                    if u | p.union != full:
                         continue
-                    for label in masks(other, mask):
-                        new = len(net.nodes)
-                        link = (at, new, edge.child_col) if at_is_child else (new, at, edge.child_col)
-                        grown = Network((*net.nodes, (other, label)), (*net.edges, link))
-                        if _can_finish(grown, full, t_max) and grown.key not in growing:
-                            growing[grown.key] = grown
-                            if max_networks and len(growing) > max_networks:
-                                raise OverflowError(f"more than {max_networks} partial networks of size {size + 1}")
-        level = growing
+                    for c in children.get(u, ()):
+                        both = p.twice | c.twice | p.union & u
+                        ends = (p.leaves if size > 1 else (p.nodes[0][1],)) + (c.leaves if size > 1 else (c.nodes[0][1],))
+                        # a root with one branch is no leaf here: the middle edge is its second
+                        if all(x & ~both for x in ends):
+                            keep(merged(p, (e.child_col, False, c)))
     return sorted(found, key=lambda n: (n.size, n.key))
 
 
-def _can_finish(net: Network, full: int, t_max: int) -> bool:
-    left = t_max - net.size
-    open_leaves = sum(1 for i, a in enumerate(net.adjacent) if len(a) <= 1 and not _private(net.nodes, i))
-    missing = full & ~net.union_mask()
-    return open_leaves == 0 if not missing else max(open_leaves, 1) <= left
+def _submasks(must: int, may: int = 0) -> Iterable[int]:
+    """``may`` = 0: every non-empty part of ``must``; else all of ``must`` with every part of ``may``."""
+    if not may:
+        part = must
+        while part:
+            yield part
+            part = (part - 1) & must
+        return
+    part = may
+    while True:
+        yield must | part
+        if not part:
+            return
+        part = (part - 1) & may
 
 
 def prune_empty(networks: list[Network], present: dict[str, set[int]]) -> list[Network]:
