@@ -59,8 +59,13 @@ def normalise(frame: DataFrame, network: Network, network_id: int) -> DataFrame:
     return frame.select(F.lit(network_id).alias("network_id"), F.lit(network.size).alias("size"), answer_key(network).alias("answer"), nodes.alias("nodes"))
 
 
-def union(spark: SparkSession, parts: list[DataFrame]) -> DataFrame:
-    return reduce(DataFrame.unionByName, parts) if parts else spark.createDataFrame([], ANSWER_SCHEMA)
+def union(spark: SparkSession, parts: list[DataFrame], schema: str = ANSWER_SCHEMA) -> DataFrame:
+    """All rows, as a balanced tree of unions: thousands of parts make a plan a dozen unions deep."""
+    if not parts:
+        return spark.createDataFrame([], schema)
+    while len(parts) > 1:
+        parts = [parts[i].unionByName(parts[i + 1]) if i + 1 < len(parts) else parts[i] for i in range(0, len(parts), 2)]
+    return parts[0]
 
 
 def by_size(answers: DataFrame) -> DataFrame:
@@ -113,3 +118,12 @@ def with_payload(spark: SparkSession, path: str, graph: SchemaGraph, answers: Da
         for r in graph.text_relations()
     ]
     return rows.join(reduce(DataFrame.unionByName, texts), ["rel", "tid"], "left")
+
+
+def as_json(answers: DataFrame) -> DataFrame:
+    """(size, answer, body): the answer's tuples as one JSON string, read back by ``from_json``."""
+    return answers.select("size", "answer", F.to_json("nodes").alias("body"))
+
+
+def from_json(rows: DataFrame) -> DataFrame:
+    return rows.withColumn("nodes", F.from_json("body", "array<struct<pos:int,rel:string,mask:int,tid:bigint>>")).drop("body")

@@ -1,26 +1,33 @@
-"""Evaluators of a set of candidate networks. All give the same answers; they differ in what is shared and who runs it."""
+"""Evaluators of a set of candidate networks. All give the same answers; they differ in what is shared and who runs it.
+
+Evaluators over the shared execution graph run operators as rows (``oprows``): a phase of a lane is
+one Spark job, however many operators it has. ``isolated`` is one Catalyst union of join queries,
+``folded`` one join chain for each unlabelled shape.
+"""
 
 from __future__ import annotations
 
-import tempfile
 import time
 import uuid
 from collections.abc import Callable, Iterable
 from concurrent.futures import ThreadPoolExecutor
+from contextlib import contextmanager
 from dataclasses import dataclass, field
 
-from pyspark.sql import DataFrame, Observation, SparkSession
+from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
 from keyweave.functions.text import KeywordQuery
 from keyweave.operators import answers as A
-from keyweave.operators.statistics import measured
+from keyweave.operators import oprows as P
+from keyweave.operators.statistics import measured, token_masks
 from keyweave.plans import schedule as S
 from keyweave.plans.cost import Estimator, Statistics, cost_join, expression_size
 from keyweave.plans.dag import PlanDag, build_plan
-from keyweave.plans.networks import Network, generate_networks
+from keyweave.plans.networks import Network, generate_networks, prune_empty
+from keyweave.plans.phases import PhasePlanner
 from keyweave.plans.schema_graph import GRAPHS, SchemaGraph
-from keyweave.sources.relations import masked_relations
+from keyweave.sources.relations import catalog_networks, masked_relations, scratch_dir
 
 
 @dataclass
@@ -39,27 +46,45 @@ class Context:
     def plan(self, share: bool = True, a: float = 1.0, b: float = 1.0) -> PlanDag:
         return build_plan(self.networks, expression_size(self.stats, self.graph, self.query.m), a, b, share)
 
+    def close(self) -> None:
+        """Delete all that the query stored; frames that read it are void."""
+        _delete(self.spark, [self.scratch])
+
 
-def scratch_dir(spark: SparkSession) -> str:
-    """A fresh folder under ``spark.checkpoint.dir``, which driver and executors share; a temporary one where none is set."""
-    base = spark.conf.get("spark.checkpoint.dir", None) or "file://" + tempfile.mkdtemp(prefix="keyweave-")
-    return f"{base.rstrip('/')}/search-{uuid.uuid4().hex}"
+def _delete(spark: SparkSession, paths: Iterable[str]) -> None:
+    for path in paths:
+        p = spark._jvm.org.apache.hadoop.fs.Path(path)
+        p.getFileSystem(spark._jsc.hadoopConfiguration()).delete(p, True)
 
 
-def prepare(spark: SparkSession, path: str, graph: SchemaGraph | str, words: Iterable[str], t_max: int, label_mode: str = "complete", store_masks: bool = True) -> Context:
-    """Mask every relation once, count its tuple sets, and enumerate the networks that have tuples everywhere.
+def prepare(
+    spark: SparkSession,
+    path: str,
+    graph: SchemaGraph | str,
+    words: Iterable[str],
+    t_max: int,
+    label_mode: str = "complete",
+    store_masks: bool = True,
+    index: str | None = None,
+    catalog: str | None = None,
+) -> Context:
+    """Mask every relation once, count its tuple sets, and find the networks that have tuples everywhere.
 
     store_masks: keep the masked relations as Parquet partitioned by mask, so each tuple set is read by partition pruning.
+    index: a folder with a stored inverted list (``build_token_index``); masks then come from the lists of the query's words, and no text is read.
+    catalog: a folder of enumerated networks (``save_catalog``); without it they are enumerated here.
     """
     graph = GRAPHS[graph]() if isinstance(graph, str) else graph
     query = KeywordQuery(words, t_max)
     scratch = scratch_dir(spark)
-    masked = masked_relations(spark, path, graph, query)
+    lists = token_masks(spark.read.parquet(index), query) if index else None
+    masked = masked_relations(spark, path, graph, query, lists=lists)
     if store_masks:
 
         def store(name: str) -> tuple[str, DataFrame]:
             df = masked[name]
-            df.write.partitionBy("kw_mask").parquet(f"{scratch}/masked/{name}")
+            # rows of one mask come together in partitions of even size: few files, and no large one in a single task
+            df.hint("rebalance", "kw_mask").write.partitionBy("kw_mask").parquet(f"{scratch}/masked/{name}")
             return name, spark.read.schema(df.schema).parquet(f"{scratch}/masked/{name}")
 
         # independent small jobs: submitted together, they fill the cluster
@@ -70,50 +95,27 @@ def prepare(spark: SparkSession, path: str, graph: SchemaGraph | str, words: Ite
     for (rel, mask), n in stats.sets.items():
         if n:
             present.setdefault(rel, set()).add(mask)
-    networks = generate_networks(graph, query.m, query.t_max, label_mode, present)
+    if catalog:
+        networks = prune_empty(catalog_networks(spark, catalog, graph.name, query.m, query.t_max, label_mode, present), present)
+    else:
+        networks = generate_networks(graph, query.m, query.t_max, label_mode, present)
     return Context(spark, path, graph, query, masked, stats, networks, scratch)
 
 
-# -- baselines --------------------------------------------------------------------------------------
-
-
-def _lazy(ctx: Context, dag: PlanDag, keep: Callable[[int, DataFrame], DataFrame]) -> dict[int, DataFrame]:
-    frames: dict[int, DataFrame] = {}
-    for i in sorted(dag.nodes):
-        n = dag.nodes[i]
-        if n.is_join:
-            frames[i] = keep(i, A.join_frames(n, frames[n.left], frames[n.right]))
-        else:
-            rel, mask = n.expression.nodes[0]
-            frames[i] = A.select_frame(ctx.masked[rel], ctx.graph, rel, mask)
-    return frames
-
-
-def _answers(ctx: Context, dag: PlanDag, frames: dict[int, DataFrame]) -> DataFrame:
-    parts = [A.normalise(frames[root], dag.nodes[root].expression, n) for n, root in sorted(dag.roots.items())]
-    return A.union(ctx.spark, parts)
+# -- one Catalyst query -----------------------------------------------------------------------------
 
 
 def run_isolated(ctx: Context) -> DataFrame:
     """Every network as its own join query, in its own best order; one union for Catalyst."""
     dag = ctx.plan(share=False)
-    return _answers(ctx, dag, _lazy(ctx, dag, lambda i, f: f))
-
-
-def _stored(ctx: Context, frame: DataFrame, name: str) -> DataFrame:
-    path = f"{ctx.scratch}/{name}"
-    frame.write.parquet(path)
-    return ctx.spark.read.schema(frame.schema).parquet(path)
-
-
-def run_sequential(ctx: Context, dag: PlanDag | None = None, name: str = "sequential") -> DataFrame:
-    """The shared plan bottom-up in one lane: joins with several fathers are stored once, the others run inside their father."""
-    dag = dag or ctx.plan()
+    frames: dict[int, DataFrame] = {}
+    for i in sorted(dag.nodes):
+        n = dag.nodes[i]
+        frames[i] = A.join_frames(n, frames[n.left], frames[n.right]) if n.is_join else A.select_frame(ctx.masked[n.expression.nodes[0][0]], ctx.graph, *n.expression.nodes[0])
+    return A.union(ctx.spark, [A.normalise(frames[root], dag.nodes[root].expression, n) for n, root in sorted(dag.roots.items())])
 
-    def keep(i: int, frame: DataFrame) -> DataFrame:
-        return _stored(ctx, frame, f"{name}/{i}") if len(dag.fathers[i]) > 1 else frame
 
-    return _answers(ctx, dag, _lazy(ctx, dag, keep))
+# -- operators as rows ------------------------------------------------------------------------------
 
 
 @dataclass
@@ -146,6 +148,92 @@ def _in_lanes(ctx: Context, work: list[Callable[[], None]]) -> None:
             done.result()
 
 
+@contextmanager
+def one_core_lanes(spark: SparkSession):
+    """Inside, a lane of an evaluator has one task at a time, as a lane of the cost model has; the session's values come back after."""
+    names = {"spark.sql.shuffle.partitions": "1", "spark.sql.files.minPartitionNum": "1", "spark.sql.adaptive.coalescePartitions.parallelismFirst": "false", "spark.sql.leafNodeDefaultParallelism": "1"}
+    before = {k: spark.conf.get(k, None) for k in names}
+    for k, v in names.items():
+        spark.conf.set(k, v)
+    try:
+        yield
+    finally:
+        for k, v in before.items():
+            spark.conf.unset(k) if v is None else spark.conf.set(k, v)
+
+
+class _Store:
+    """Where the tuples of operator copies lie: selections in the masked relations, joins in files of the phases that made them."""
+
+    def __init__(self, ctx: Context, dag: PlanDag, name: str):
+        self.ctx, self.dag, self.root = ctx, dag, f"{ctx.scratch}/{name}-{uuid.uuid4().hex[:8]}"
+        self.picks: dict[int, P.Pick] = {}
+        self.path: dict[int, list[str]] = {}
+        self._next = 0
+
+    def copy(self) -> int:
+        self._next += 1
+        return self._next
+
+    def tuples(self, copies: set[int]) -> DataFrame:
+        """Tuples that hold all of ``copies`` (and of joins perhaps more: the reader joins them with the copies it wants)."""
+        frames = P.picked(self.ctx.masked, self.ctx.graph, [self.picks[c] for c in sorted(copies) if c in self.picks])
+        frames += P.stored(self.ctx.spark, sorted({p for c in copies for p in self.path.get(c, ())}))
+        return A.union(self.ctx.spark, frames, P.TUPLES)
+
+    def run(self, steps: list[P.Step], folder: str) -> None:
+        """One job: the steps' tuples, written."""
+        frame = P.joined(self.ctx.spark, self.dag, self.ctx.graph, steps, self.tuples({c for s in steps for c in (s.left, s.right)}))
+        frame.write.parquet(f"{self.root}/{folder}")
+
+    def answers(self, roots: list[tuple[int, int, Network]]) -> DataFrame:
+        if not roots:
+            return A.union(self.ctx.spark, [])
+        return P.answers(self.ctx.spark, self.tuples({v for v, _, _ in roots}), roots)
+
+
+def _bottom_up(ctx: Context, dag: PlanDag, name: str) -> tuple[DataFrame, _Store, dict[int, int]]:
+    """All operators of a plan in one lane, a level at a time. Selections with one label are one copy, shared plan or not."""
+    store, copy_of, of_label = _Store(ctx, dag, name), {}, {}
+    for level, nodes in enumerate(dag.levels(), 1):
+        steps = []
+        for i in nodes:
+            n = dag.nodes[i]
+            if n.is_join:
+                copy_of[i] = store.copy()
+                steps.append(P.Step(copy_of[i], n, copy_of[n.left], copy_of[n.right]))
+                continue
+            label = n.expression.nodes[0]
+            if label not in of_label:
+                of_label[label] = store.copy()
+                store.picks[of_label[label]] = P.Pick(of_label[label], *label)
+            copy_of[i] = of_label[label]
+        if steps:
+            store.run(steps, str(level))
+            for s in steps:
+                store.path[s.op] = [f"{store.root}/{level}"]
+    # a single-tuple network may share its selection with others: one row of names for each
+    return store.answers([(copy_of[root], n, dag.nodes[root].expression) for n, root in sorted(dag.roots.items())]), store, copy_of
+
+
+def run_sequential(ctx: Context, dag: PlanDag | None = None, name: str = "sequential") -> DataFrame:
+    """The shared plan bottom-up in one lane: each level is one job over all its operators."""
+    return _bottom_up(ctx, dag or ctx.plan(), name)[0]
+
+
+def node_rows(ctx: Context, dag: PlanDag) -> dict[int, float]:
+    """Real rows of every operator of a plan, by running it in one lane."""
+    _, store, copy_of = _bottom_up(ctx, dag, "rows")
+    paths = sorted({p for ps in store.path.values() for p in ps})
+    counted = {r["v"]: r["count"] for f in P.stored(ctx.spark, paths) for r in f.groupBy("v").count().collect()}
+    rows = {i: float(counted.get(c, 0)) for i, c in copy_of.items()}
+    for i, n in dag.nodes.items():
+        if not n.is_join:
+            rows[i] = float(ctx.stats.sets.get(n.expression.nodes[0], 0))
+    _delete(ctx.spark, [store.root])
+    return rows
+
+
 def run_in_lanes(ctx: Context, lanes: int, method: str = "sharing", slack: float = 0.1) -> Report:
     """Whole networks in lanes, by cost ("cost") or by remaining cost and sharing ("sharing"), or unshared ("isolated").
 
@@ -161,145 +249,122 @@ def run_in_lanes(ctx: Context, lanes: int, method: str = "sharing", slack: float
     def lane(k: int) -> None:
         part = dag.restrict(plan.lanes[k])
         path = f"{ctx.scratch}/{method}-{uuid.uuid4().hex[:8]}/{k}"
-        run_sequential(ctx, part, f"{method}-lane{k}-{uuid.uuid4().hex[:8]}").write.parquet(path)
+        found, store, _ = _bottom_up(ctx, part, f"{method}-lane{k}")
+        found.write.parquet(path)
+        _delete(ctx.spark, [store.root])
         paths.append(path)
 
     began = time.perf_counter()
     _in_lanes(ctx, [lambda k=k: lane(k) for k in range(lanes) if plan.lanes[k]])
-    found = A.union(ctx.spark, [ctx.spark.read.schema(A.ANSWER_SCHEMA).parquet(p) for p in sorted(paths)])
+    found = ctx.spark.read.schema(A.ANSWER_SCHEMA).parquet(*sorted(paths)) if paths else A.union(ctx.spark, [])
     return Report(found, dag, [plan], schedule_s=scheduled, run_s=time.perf_counter() - began)
 
 
-# -- phases -----------------------------------------------------------------------------------------
-
-
-@dataclass
-class _Copy:
-    """A stored part of a node's result: where, its rows, and its schema."""
-
-    path: str
-    rows: float
-    schema: object
-
-
 def run_phased(
     ctx: Context, lanes: int, split_rule: str | None = None, merge: str = "final", reestimate: bool = True, balance: str = "phase", release: bool = True, always_split: bool = False
 ) -> Report:
     """Operators in phases by level; each phase is estimated from what the phase before really made.
 
     split_rule: None keeps operators whole; "two_mean", "kway" or "eps" split the dominant ones by
-    a hash of their larger input, and every operator above is cloned for each part. merge "final"
+    a hash of their larger input, and every operator above is copied for each part. merge "final"
     unites the parts of a network at the end, "eager" after each phase. reestimate False freezes
     the estimates before the first phase. always_split cuts every operator into ``lanes`` parts and
-    merges at once. release drops results that no later phase reads.
+    merges at once. release drops files that no later phase reads.
+
+    Selections are the stored tuple sets: their phase is scheduled and split like any other, and read where they lie.
     """
-    if merge not in ("final", "eager") or balance not in ("phase", "cumulative"):
-        raise ValueError("merge is 'final' or 'eager', balance 'phase' or 'cumulative'")
+    began = time.perf_counter()
     dag = ctx.plan()
-    run = f"phased-{uuid.uuid4().hex[:8]}"
     static = Estimator(dag, ctx.stats, ctx.query.m, "static")
-    copies: dict[int, list[_Copy]] = {}
-    report = Report(None, dag)
-    carried = [0.0] * lanes
-    waiting = {i: len(dag.fathers[i]) + sum(r == i for r in dag.roots.values()) for i in dag.nodes}
-    for nodes in dag.levels():
-        began = time.perf_counter()
-        costs: dict[tuple[int, int, int], float] = {}
-        for i in nodes:
-            n = dag.nodes[i]
-            if not n.is_join:
-                costs[(i, 0, 0)] = static.cost(i)
-                continue
-            child, _, column = n.edge
-            sel = ctx.stats.edge[(n.expression.nodes[child][0], column)]
-            whole = [sum(c.rows for c in copies[k]) for k in (n.left, n.right)]
-            for x, cx in enumerate(copies[n.left]):
-                for y, cy in enumerate(copies[n.right]):
-                    if reestimate:
-                        costs[(i, x, y)] = cost_join(cx.rows, cy.rows, sel)
-                    else:
-                        share = (cx.rows / whole[0] if whole[0] else 1.0) * (cy.rows / whole[1] if whole[1] else 1.0)
-                        costs[(i, x, y)] = static.cost(i) * share
-        if always_split:
-            pieces, n_splits = {S.Piece(k, p, lanes): c / lanes for k, c in costs.items() for p in range(lanes)}, len(costs) * (lanes - 1)
-        elif split_rule:
-            pieces, n_splits = S.SPLIT_RULES[split_rule](costs, lanes)
-        else:
-            pieces, n_splits = {S.Piece(k): c for k, c in costs.items()}, 0
-        plan = S.phase(pieces, lanes, carried if balance == "cumulative" else None)
-        if balance == "cumulative":
-            carried = list(plan.loads)
-        report.schedules.append(plan)
-        report.splits.append(n_splits)
+    planner = PhasePlanner({i: n.children for i, n in dag.nodes.items()}, lanes, split_rule, merge, balance, always_split)
+    report = Report(None, dag, planner.schedules, splits=planner.splits)
+    store = _Store(ctx, dag, "phased")
+    ops: dict[int, list[int]] = {}  # node -> operator copies, in the planner's order
+    waiting: dict[str, int] = {}
+    readers: dict[int, set[str]] = {}
+
+    def cost(i: int, left: float, right: float, share: float) -> float:
+        n = dag.nodes[i]
+        if not n.is_join:
+            return static.cost(i)
+        if not reestimate:
+            return static.cost(i) * share
+        child, _, column = n.edge
+        return cost_join(left, right, ctx.stats.edge[(n.expression.nodes[child][0], column)])
+
+    for level, nodes in enumerate(dag.levels(), 1):
+        plan, pieces = planner.plan(nodes, cost)
+        todo: list[list[P.Step]] = []
+        op_of: dict[S.Piece, int] = {}
+        at_once = always_split or merge == "eager"
+        whole = {i: store.copy() for i in nodes} if at_once else {}
+        for lane in plan.lanes:
+            steps = []
+            for piece in lane:
+                i, x, y = piece.item
+                n = dag.nodes[i]
+                op_of[piece] = op = whole[i] if at_once else store.copy()
+                if not n.is_join:
+                    # a tuple set united at once is simply the whole one
+                    store.picks[op] = P.Pick(op, *n.expression.nodes[0]) if at_once else P.Pick(op, *n.expression.nodes[0], piece.parts, piece.part)
+                    continue
+                larger = 0 if planner.copies[n.left][x].rows >= planner.copies[n.right][y].rows else 1
+                steps.append(P.Step(op, n, ops[n.left][x], ops[n.right][y], piece.parts, piece.part, larger))
+            todo.append(steps)
         report.schedule_s += time.perf_counter() - began
 
-        made: dict[int, list[_Copy]] = {i: [] for i in nodes}
-
-        def execute(piece: S.Piece, made=made) -> None:
-            i, x, y = piece.item
-            n = dag.nodes[i]
-            if n.is_join:
-                left, right = (ctx.spark.read.schema(c.schema).parquet(c.path) for c in (copies[n.left][x], copies[n.right][y]))
-                if piece.parts > 1:
-                    if copies[n.left][x].rows >= copies[n.right][y].rows:
-                        left = _part(left, piece)
-                    else:
-                        right = _part(right, piece)
-                frame = A.join_frames(n, left, right)
-            else:
-                rel, mask = n.expression.nodes[0]
-                frame = A.select_frame(ctx.masked[rel], ctx.graph, rel, mask)
-                frame = _part(frame, piece) if piece.parts > 1 else frame
-            seen, path = Observation(), f"{ctx.scratch}/{run}/{i}/{x}-{y}-{piece.part}of{piece.parts}"
-            frame.observe(seen, F.count(F.lit(1)).alias("n")).write.parquet(path)
-            made[i].append(_Copy(path, float(seen.get["n"]), frame.schema))
-
         began = time.perf_counter()
-        _in_lanes(ctx, [lambda todo=todo: [execute(p) for p in todo] for todo in plan.lanes if todo])
+        folders = {k: f"{level}/lane={k}" for k, steps in enumerate(todo) if steps}
+        _in_lanes(ctx, [lambda k=k: store.run(todo[k], folders[k]) for k in folders])
+        counted: dict[tuple[int, int], float] = {}
+        if folders:
+            found = ctx.spark.read.schema(P.TUPLES + ", lane int").parquet(f"{store.root}/{level}").groupBy("lane", "v").count()
+            counted = {(r["lane"], r["v"]): float(r["count"]) for r in found.collect()}
+        rows: dict[S.Piece, float] = {}
+        for k, lane in enumerate(plan.lanes):
+            here: dict[int, int] = {}
+            for piece in lane:
+                here[op_of[piece]] = here.get(op_of[piece], 0) + 1
+            for piece in lane:
+                n = dag.nodes[piece.item[0]]
+                op = op_of[piece]
+                # pieces united at once share a copy, and a selection's rows are known
+                rows[piece] = counted.get((k, op), 0.0) / here[op] if n.is_join else ctx.stats.sets.get(n.expression.nodes[0], 0) / piece.parts
+                if n.is_join and f"{store.root}/{folders[k]}" not in store.path.setdefault(op, []):
+                    store.path[op].append(f"{store.root}/{folders[k]}")
+        planner.made(nodes, rows)
+        ops |= {i: [whole[i]] if at_once else [] for i in nodes}
+        if not at_once:
+            for piece in sorted(op_of):
+                ops[piece.item[0]].append(op_of[piece])
         for i in nodes:
-            parts = sorted(made[i], key=lambda c: c.path)
-            report.rows[i] = sum(c.rows for c in parts)
-            if len(parts) > 1 and (merge == "eager" or always_split):
-                one = A.union(ctx.spark, [ctx.spark.read.schema(c.schema).parquet(c.path) for c in parts])
-                path = f"{ctx.scratch}/{run}/{i}/merged"
-                one.write.parquet(path)
-                parts = [_Copy(path, report.rows[i], parts[0].schema)]
-            report.copies += len(parts) - 1
-            copies[i] = parts
+            report.rows[i] = sum(c.rows for c in planner.copies[i])
+            readers[i] = {p for op in ops[i] for p in store.path.get(op, ())}
+            keep = len(dag.fathers[i]) + sum(r == i for r in dag.roots.values())
+            for p in readers[i]:
+                waiting[p] = waiting.get(p, 0) + keep
         if release:
             for i in nodes:
                 for c in set(dag.nodes[i].children):
-                    waiting[c] -= 1
-                    if waiting[c] == 0:
-                        _delete(ctx.spark, [k.path for k in copies[c]])
+                    for p in readers[c]:
+                        waiting[p] -= 1
+                        if waiting[p] == 0:
+                            _delete(ctx.spark, [p])
         report.run_s += time.perf_counter() - began
-    parts = [
-        A.normalise(ctx.spark.read.schema(c.schema).parquet(c.path), dag.nodes[root].expression, n) for n, root in sorted(dag.roots.items()) for c in copies[root]
-    ]
-    report.answers = A.union(ctx.spark, parts)
+        began = time.perf_counter()
+    report.copies = sum(planner.added)
+    report.answers = store.answers([(op, n, dag.nodes[root].expression) for n, root in sorted(dag.roots.items()) for op in ops[root]])
     return report
 
 
-def run_adaptive(ctx: Context, lanes: int, split_rule: str = "two_mean", merge: str = "final") -> Report:
-    return run_phased(ctx, lanes, split_rule=split_rule, merge=merge)
+def run_adaptive(ctx: Context, lanes: int, split_rule: str = "two_mean", merge: str = "final", balance: str = "phase") -> Report:
+    return run_phased(ctx, lanes, split_rule=split_rule, merge=merge, balance=balance)
 
 
 def run_full_split(ctx: Context, lanes: int) -> Report:
     return run_phased(ctx, lanes, always_split=True)
 
 
-def _part(frame: DataFrame, piece: S.Piece) -> DataFrame:
-    """One of ``parts`` disjoint shares by a hash of the keys; halving nests, since part p of n is parts p and p+n of 2n."""
-    keys = sorted(c for c in frame.columns if c[0] == "t")
-    return frame.where(F.pmod(F.xxhash64(*keys), F.lit(piece.parts)) == piece.part)
-
-
-def _delete(spark: SparkSession, paths: list[str]) -> None:
-    for path in paths:
-        p = spark._jvm.org.apache.hadoop.fs.Path(path)
-        p.getFileSystem(spark._jsc.hadoopConfiguration()).delete(p, True)
-
-
 # -- folded -----------------------------------------------------------------------------------------
 
 #: Label vectors that may be broadcast; beyond it the label table is joined as any other.
@@ -369,14 +434,25 @@ EVALUATORS: dict[str, Callable[..., DataFrame]] = {
     "isolated_lanes": lambda ctx, lanes=3: run_in_lanes(ctx, lanes, "isolated").answers,
     "phased": lambda ctx, lanes=3: run_phased(ctx, lanes).answers,
     "phased_static": lambda ctx, lanes=3: run_phased(ctx, lanes, reestimate=False).answers,
+    "phased_cumulative": lambda ctx, lanes=3: run_phased(ctx, lanes, balance="cumulative").answers,
     "adaptive": lambda ctx, lanes=3: run_adaptive(ctx, lanes).answers,
     "adaptive_eager": lambda ctx, lanes=3: run_adaptive(ctx, lanes, merge="eager").answers,
+    "adaptive_kway": lambda ctx, lanes=3: run_adaptive(ctx, lanes, "kway").answers,
+    "adaptive_eps": lambda ctx, lanes=3: run_adaptive(ctx, lanes, "eps").answers,
     "full_split": lambda ctx, lanes=3: run_full_split(ctx, lanes).answers,
     "folded": run_folded,
 }
 
 
-def search(spark: SparkSession, path: str, graph: SchemaGraph | str, words: Iterable[str], t_max: int, evaluator: str = "folded", label_mode: str = "complete") -> DataFrame:
-    """All minimal joined trees of at most ``t_max`` tuples that together contain ``words``: (network_id, size, answer, nodes)."""
-    ctx = prepare(spark, path, graph, words, t_max, label_mode)
-    return EVALUATORS[evaluator](ctx)
+def search(
+    spark: SparkSession, path: str, graph: SchemaGraph | str, words: Iterable[str], t_max: int, evaluator: str = "folded", label_mode: str = "complete", index: str | None = None, catalog: str | None = None
+) -> DataFrame:
+    """All minimal joined trees of at most ``t_max`` tuples that together contain ``words``: (network_id, size, answer, nodes).
+
+    The answers are stored below ``spark.checkpoint.dir``; all else that the search wrote is deleted.
+    """
+    ctx = prepare(spark, path, graph, words, t_max, label_mode, index=index, catalog=catalog)
+    out = f"{scratch_dir(spark)}/answers"
+    EVALUATORS[evaluator](ctx).write.parquet(out)
+    ctx.close()
+    return spark.read.schema(A.ANSWER_SCHEMA).parquet(out)

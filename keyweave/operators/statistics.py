@@ -4,13 +4,13 @@ from __future__ import annotations
 
 from functools import reduce
 
-from pyspark.sql import DataFrame, SparkSession
+from pyspark.sql import Column, DataFrame, SparkSession
 from pyspark.sql import functions as F
 
 from keyweave.functions.text import STOP_WORDS, KeywordQuery, joined_text, tokens
 from keyweave.plans.cost import Statistics
 from keyweave.plans.schema_graph import SchemaGraph
-from keyweave.sources.relations import load_graph_relation
+from keyweave.sources.relations import load_graph_relation, scratch_dir
 
 
 def tuple_set_sizes(masked: dict[str, DataFrame]) -> DataFrame:
@@ -43,18 +43,68 @@ def token_index(spark: SparkSession, path: str, graph: SchemaGraph, relations: l
     return reduce(DataFrame.unionByName, parts).select("relation", "token", "tid")
 
 
+#: Buckets of a stored inverted list, by token hash.
+TOKEN_BUCKETS = 64
+
+
+def _bucket(token) -> Column:
+    return F.pmod(F.xxhash64(token), F.lit(TOKEN_BUCKETS)).cast("int")
+
+
+def build_token_index(spark: SparkSession, path: str, graph: SchemaGraph, out: str) -> None:
+    """Store the inverted list partitioned by relation and token hash, sorted by token: a word's lists are read by partition and row-group pruning.
+
+    A token of very many tuples is spread over as many files as its rows fill (partitions are rebalanced by size).
+    """
+    index = token_index(spark, path, graph).withColumn("bucket", _bucket(F.col("token")))
+    index.hint("rebalance", "relation", "bucket").sortWithinPartitions("relation", "bucket", "token").write.partitionBy("relation", "bucket").parquet(out)
+
+
+def token_lists(index: DataFrame, words) -> DataFrame:
+    """(relation, token, tid) of some words from a stored inverted list."""
+    words = sorted(set(words))
+    buckets = sorted({r[0] for r in index.sparkSession.createDataFrame([(w,) for w in words], "w string").select(_bucket(F.col("w"))).collect()})
+    return index.where(F.col("bucket").isin(buckets) & F.col("token").isin(words)).select("relation", "token", "tid")
+
+
+def token_masks(index: DataFrame, query: KeywordQuery) -> DataFrame:
+    """(relation, tid, kw_mask) of the tuples that hold a word of the query."""
+    bits = F.create_map(*[F.lit(x) for i, w in enumerate(query.words) for x in (w, 1 << i)])
+    return token_lists(index, query.words).groupBy("relation", "tid").agg(F.bit_or(F.try_element_at(bits, F.col("token"))).cast("int").alias("kw_mask"))
+
+
 def document_frequencies(index: DataFrame) -> DataFrame:
     return index.groupBy("relation", "token").agg(F.count("*").alias("df"))
 
 
+def stored_frequencies(spark: SparkSession, path: str, graph: SchemaGraph, relation: str) -> DataFrame:
+    """(token, df) of one relation, tokenized once and stored: one row for each different token."""
+    out = f"{scratch_dir(spark)}/frequencies"
+    document_frequencies(token_index(spark, path, graph, [relation])).select("token", "df").write.parquet(out)
+    return spark.read.parquet(out)
+
+
 def selectivity_classes(frequencies: DataFrame, total: int, least_letters: int = 3) -> DataFrame:
-    """(token, df, sel, class): fifths of the largest selectivity, words of letters only, stop words left out."""
+    """(token, df, sel, class): fifths of the largest selectivity, words of letters only, stop words left out.
+
+    The frequencies are read twice, for their maximum and for the classes: store them first where they are costly.
+    """
     words = frequencies.where(F.col("token").rlike(f"^\\p{{L}}{{{least_letters},}}$") & ~F.col("token").isin(STOP_WORDS))
-    top = words.agg(F.max("df").alias("top"))
+    top = words.agg(F.max("df")).first()[0]
     sel = F.col("df") / F.lit(total)
-    cls = F.greatest(F.lit(1), F.least(F.lit(5), F.ceil(F.col("df") * 5 / F.col("top"))))
-    # the one-row maximum rides along as a scalar, not as a join of tables
-    return words.withColumn("top", F.lit(top.first()["top"])).select("token", "df", sel.alias("sel"), cls.cast("int").alias("class"))
+    cls = F.greatest(F.lit(1), F.least(F.lit(5), F.ceil(F.col("df") * 5 / F.lit(top))))
+    return words.select("token", "df", sel.alias("sel"), cls.cast("int").alias("class"))
+
+
+def class_words(classes: DataFrame, per_class: int) -> dict[int, list[str]]:
+    """The first words of each class, those nearest its upper end first, ties by spelling."""
+    from pyspark.sql import Window as W
+
+    ranked = classes.withColumn("_r", F.row_number().over(W.partitionBy("class").orderBy(F.desc("df"), "token"))).where(F.col("_r") <= per_class)
+    out: dict[int, list[str]] = {}
+    for r in ranked.orderBy("class", "_r").collect():
+        out.setdefault(r["class"], []).append(r["token"])
+    return out
 
 
 def edge_selectivity(spark: SparkSession, path: str, graph: SchemaGraph) -> DataFrame:

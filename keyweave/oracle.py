@@ -110,3 +110,52 @@ def answers_cte(graph: str, words, t_max: int) -> str:
 
 def answers_sql(graph: str, words, t_max: int) -> str:
     return answers_cte(graph, words, t_max) + "\nSELECT size, answer FROM answers"
+
+
+def unlabelled(graph: str, t_max: int, leaves: int) -> list[tuple[list[str], list[tuple[int, int, str]]]]:
+    """Trees of relations alone, at most ``leaves`` ends, every end with text: (relations, edges)."""
+
+    def name(nodes, edges):
+        return min(str(([nodes[p] for p in order], sorted((order.index(c), order.index(q), f) for c, q, f in edges))) for order in permutations(range(len(nodes))))
+
+    def ends(nodes, edges):
+        return [i for i in range(len(nodes)) if sum(i in e[:2] for e in edges) <= 1]
+
+    relations = sorted({r for r, _, _ in REFERENCES[graph]} | {p for _, _, p in REFERENCES[graph]})
+    level, found = {r: ([r], []) for r in relations}, []
+    for size in range(1, t_max + 1):
+        found += [x for x in level.values() if all(x[0][i] in TEXTS[graph] for i in ends(*x)) and len(ends(*x)) <= max(leaves, 1 if size == 1 else 2)]
+        grown = {}
+        for nodes, edges in level.values() if size < t_max else ():
+            for at, rel in enumerate(nodes):
+                for child, column, parent in REFERENCES[graph]:
+                    for here, there, is_child in ((child, parent, True), (parent, child, False)):
+                        if here != rel or is_child and any(c == at and f == column for c, _, f in edges):
+                            continue
+                        n, e = [*nodes, there], edges + [(at, len(nodes), column) if is_child else (len(nodes), at, column)]
+                        if len(ends(n, e)) <= leaves and sum(n[i] not in TEXTS[graph] for i in ends(n, e)) <= t_max - len(n):
+                            grown.setdefault(name(n, e), (n, e))
+        level = grown
+    return found
+
+
+def definition_cte(graph: str, words, t_max: int) -> str:
+    """``WITH ... answers AS (...)`` straight from the definition: every tree of tuples that holds all words, each end with a
+    word of its own. No networks; one join for each tree of relations, whatever the number of words."""
+    full = (1 << len(words)) - 1
+    parts, used = [], set()
+    for rels, edges in unlabelled(graph, t_max, len(words)):
+        used |= set(rels)
+        ids = [f"'{r}:' || n{i}.tid" for i, r in enumerate(rels)]
+        links = [f"{ids[c]} || '.{f}>' || {ids[p]}" for c, p, f in edges]
+        key = f"array_to_string(list_sort([{', '.join(ids)}]), ',') || '|' || " + (f"array_to_string(list_sort([{', '.join(links)}]), ',')" if links else "''")
+        masks = [f"n{i}.kw_mask" for i, r in enumerate(rels) if r in TEXTS[graph]]
+        where = [f"({' | '.join(masks)}) = {full}"] + [f"n{c}.{f} = n{p}.tid" for c, p, f in edges]
+        where += [f"n{i}.tid <> n{j}.tid" for i in range(len(rels)) for j in range(i) if rels[i] == rels[j]]
+        for i in range(len(rels)):
+            if len(rels) > 1 and sum(i in e[:2] for e in edges) == 1:
+                others = " | ".join(m for m in masks if m != f"n{i}.kw_mask") or "0"
+                where += [f"n{i}.kw_mask > 0", f"(n{i}.kw_mask & ~({others})) <> 0"]
+        parts.append(f"SELECT DISTINCT {len(rels)}::INTEGER AS size, {key} AS answer FROM {', '.join(f'm_{r} n{i}' for i, r in enumerate(rels))} WHERE {' AND '.join(where)}")
+    ctes = [f"m_{r} AS MATERIALIZED ({masked_sql(graph, r, words)})" for r in sorted(used)]
+    return "WITH " + ",\n".join([*ctes, "answers AS (" + "\nUNION ALL ".join(parts) + ")"])
