@@ -13,7 +13,9 @@ from keyweave import workloads
 from keyweave.functions.text import STOP_WORDS, KeywordQuery, at_least, free_set, keyword_mask, tokens, tuple_set, with_mask
 from keyweave.operators import answers as A
 from keyweave.operators import evaluate as E
+from keyweave.operators import joins as J
 from keyweave.operators import statistics as T
+from keyweave.plans.networks import generate_networks
 from keyweave.plans.schema_graph import GRAPHS
 from keyweave.sources import relations as R
 from keyweave.streaming import events as V
@@ -89,15 +91,26 @@ _STOP = ", ".join(f"'{w}'" for w in STOP_WORDS)
 
 @query(
     "selectivity_classes",
-    f"""WITH df AS (SELECT token, count(*) AS df FROM ({_TOKENS}) GROUP BY token),
-    w AS (SELECT * FROM df WHERE regexp_full_match(token, '\\p{{L}}{{3,}}') AND token NOT IN ({_STOP}))
-    SELECT token, df, df / (SELECT count(*) FROM documents)::DOUBLE AS sel,
-    greatest(1, least(5, ceil(df * 5 / (SELECT max(df) FROM w)::DOUBLE)))::INTEGER AS class FROM w""",
+    f"""WITH df AS MATERIALIZED (SELECT token, count(*) AS df FROM ({_TOKENS}) GROUP BY token),
+    w AS MATERIALIZED (SELECT token, df FROM df ANTI JOIN (SELECT unnest([{_STOP}]) AS token) USING (token) WHERE regexp_full_match(token, '\\p{{L}}{{3,}}')),
+    top AS (SELECT max(df) AS top FROM w), n AS (SELECT count(*) AS n FROM documents)
+    SELECT token, df, df / n::DOUBLE AS sel, greatest(1, least(5, ceil(df * 5 / top::DOUBLE)))::INTEGER AS class FROM w, top, n""",
 )
 def selectivity_classes(spark: SparkSession, d: str) -> DataFrame:
     g = GRAPHS["documents"]()
-    frequencies = T.document_frequencies(T.token_index(spark, d, g, ["documents"])).select("token", "df")
-    return T.selectivity_classes(frequencies, t(spark, d, "documents").count())
+    return T.selectivity_classes(T.stored_frequencies(spark, d, g, "documents"), t(spark, d, "documents").count())
+
+
+def _index(spark: SparkSession, d: str) -> str:
+    out = f"{E.scratch_dir(spark)}/tokens"
+    T.build_token_index(spark, d, GRAPHS["documents"](), out)
+    return out
+
+
+@query("token_index_stored", f"SELECT 'documents' AS relation, token, doc_id AS tid FROM ({_TOKENS}) WHERE token IN ('erre', 'eran') UNION ALL SELECT 'source', regexp_extract(lower(source), '[\\p{{L}}\\p{{N}}]+'), src_id FROM {O.BASE['source']} WHERE lower(source) IN ('erre', 'eran')")
+def token_index_stored(spark: SparkSession, d: str) -> DataFrame:
+    """Lists of two words, read from the stored index by partition."""
+    return T.token_lists(spark.read.parquet(_index(spark, d)), ("erre", "eran"))
 
 
 def _edges_sql() -> str:
@@ -171,6 +184,23 @@ def _network(name: str, graph: str, words: tuple[str, ...], nodes, edges) -> Non
     query(name, f"WITH {ctes} {O.tree_sql(list(nodes), list(edges))}")(run)
 
 
+def _red_lines(spark: SparkSession, d: str, kind: str) -> DataFrame:
+    """part{red} and its lines through one operator of a plan, its join done as ``kind`` says."""
+    from keyweave.plans.dag import build_plan
+    from keyweave.plans.networks import Network
+
+    g, q = GRAPHS["commerce-slim"](), KeywordQuery(("red",), 2)
+    masked = R.masked_relations(spark, d, g, q)
+    dag = build_plan([Network((("part", 1), ("lineitem", 0)), ((1, 0, "l_partkey"),)).canonical()])
+    top = dag.nodes[dag.roots[0]]
+    sides = [A.select_frame(masked[dag.nodes[c].expression.nodes[0][0]], g, *dag.nodes[c].expression.nodes[0]) for c in top.children]
+    return A.normalise(A.join_frames(top, *sides, hint=kind), top.expression, 0).select("size", "answer")
+
+
+for _kind in ("broadcast", "shuffle_hash", "merge"):
+    _NODES, _EDGES = [("part", 1), ("lineitem", 0)], [(1, 0, "l_partkey")]
+    query(f"join_{_kind}", "WITH " + ", ".join(f"m_{r} AS MATERIALIZED ({O.masked_sql('commerce-slim', r, ('red',))})" for r, _ in _NODES) + " " + O.tree_sql(_NODES, _EDGES))(lambda s, d, k=_kind: _red_lines(s, d, k))
+
 _network("net_single_node", "commerce", ("red", "brand"), [("part", 3)], [])
 _network("net_part_line_order_customer", "commerce-slim", ("red", "machinery"), [("part", 1), ("lineitem", 0), ("orders", 0), ("customer", 2)], [(1, 0, "l_partkey"), (1, 2, "l_orderkey"), (2, 3, "o_custkey")])
 _network("net_part_line_supplier_nation", "commerce-slim", ("red", "7"), [("part", 1), ("lineitem", 0), ("supplier", 0), ("nation", 2)], [(1, 0, "l_partkey"), (1, 2, "l_suppkey"), (2, 3, "s_nationkey")])
@@ -190,6 +220,22 @@ for _method in ("sequential", "adaptive", "folded"):
 for _method in ("sequential", "phased", "adaptive", "folded"):
     query(f"answers_{_method}_documents_m2_t5", O.answers_sql("documents", DOCS, 5))(lambda s, d, m=_method: E.search(s, d, "documents", DOCS, 5, m).select("size", "answer"))
 
+# hundreds and thousands of networks; the SQL knows none of them
+for _m in (3, 4, 5):
+    _ws = workloads.DOCUMENT_WORDS[:_m]
+    _sql = O.definition_cte("documents", _ws, 5) + " SELECT size, answer FROM answers"
+    for _method in ("sequential", "by_sharing", "phased", "adaptive", "folded") if _m < 5 else ("sequential", "adaptive", "folded"):
+        query(f"answers_{_method}_documents_m{_m}_t5", _sql)(lambda s, d, m=_method, w=_ws: E.search(s, d, "documents", w, 5, m).select("size", "answer"))
+
+
+@query("answers_indexed_documents_m3_t5", O.definition_cte("documents", workloads.DOCUMENT_WORDS[:3], 5) + " SELECT size, answer FROM answers")
+def answers_indexed(spark: SparkSession, d: str) -> DataFrame:
+    """Masks from the stored inverted list, networks from the stored catalog: no text is read and nothing enumerated."""
+    catalog = f"{E.scratch_dir(spark)}/catalog"
+    R.store_catalog(spark, catalog, GRAPHS["documents"](), 3, 5)
+    return E.search(spark, d, "documents", workloads.DOCUMENT_WORDS[:3], 5, "sequential", index=_index(spark, d), catalog=catalog).select("size", "answer")
+
+
 _ANSWERS = O.answers_cte("documents", DOCS, 5)
 
 
@@ -266,10 +312,71 @@ def eq2_vs_actual(spark: SparkSession, d: str) -> DataFrame:
     return out
 
 
-# -- planning and schedules (no SQL says these) -----------------------------------------------------
-
+# -- planning and schedules -------------------------------------------------------------------------
+
+def _values(columns: str, rows: list[tuple]) -> str:
+    """SQL of a table of constants; columns are 'name TYPE, ...'."""
+    named = [c.strip().split(" ") for c in columns.split(",")]
+    body = ", ".join("(" + ", ".join(f"'{v}'" if isinstance(v, str) else str(v) for v in r) + ")" for r in rows)
+    return f"SELECT {', '.join(f'{n}::{k} AS {n}' for n, k in named)} FROM (VALUES {body}) t({', '.join(n for n, _ in named)})"
+
+
+def _counts_sql() -> str:
+    rows = []
+    for graph, m, t_max in workloads.COUNTED:
+        found = O.trees(graph, m, t_max)
+        for mode in ("disjoint", "complete"):
+            some = [n for n, _ in found if mode == "complete" or all(a & b == 0 for i, (_, a) in enumerate(n) for _, b in n[:i])]
+            rows.append((graph, m, t_max, mode, len(some), sum(len(n) - 1 for n in some)))
+    return _values("graph VARCHAR, m INTEGER, t_max INTEGER, label_mode VARCHAR, networks INTEGER, joins_without INTEGER", rows)
+
+
+#: The example's phases are the same with and without splits, since nothing dominates.
+_PHASES = [
+    (1, 0, 120, "P2"), (1, 1, 110, "P1"), (1, 2, 150, "A1 A2"), (2, 0, 200, "WA2"), (2, 1, 85, "A1W P1c dP2"), (2, 2, 65, "P1d cP2"),
+    (3, 0, 70, "L1"), (3, 1, 60, "L3"), (3, 2, 50, "L2"), (4, 0, 67, "c3 c4 c9"), (4, 1, 66, "c2 c5 c8"), (4, 2, 65, "c1 c6 c7"),
+]
+_LANE_COLUMNS = "phase INTEGER, lane INTEGER, load DOUBLE, items VARCHAR"
+_NINE_EDGES = ", ".join(f"('{v}', '{x}')" for v, below in workloads.NINE_BELOW.items() for x in below)
+_NINE_COSTS = ", ".join(f"('{v}', {c})" for v, c in workloads.NINE_COST.items())
+#: Lanes of whole networks in the hand-checked example, by remaining cost and sharing.
+_NINE_LANES = ", ".join(f"('c{n}', {lane})" for lane, nets in enumerate(((4, 7), (1, 2, 3), (5, 6, 8, 9))) for n in nets)
+
+
+def _error_sql() -> str:
+    """Costs below a changed selection change by its factor; phases are placed largest first, which SQL leaves to a table of their lengths."""
+    phased = ", ".join(f"('{n}', {c})" for n, c in (("A1", 446.1), ("P1", 457.8), ("A2", 403.4), ("P2", 468.8)))
+    return f"""WITH RECURSIVE e(v, x) AS (VALUES {_NINE_EDGES}), c(v, cost) AS (VALUES {_NINE_COSTS}), lanes(net, lane) AS (VALUES {_NINE_LANES}),
+    reach(v, x) AS (SELECT v, v FROM c UNION SELECT reach.v, e.x FROM reach JOIN e ON e.v = reach.x),
+    source(node) AS (VALUES ('A1'), ('P1'), ('A2'), ('P2')),
+    real AS (SELECT node, c.v, cost * CASE WHEN EXISTS (SELECT 1 FROM reach r WHERE r.v = c.v AND r.x = node) THEN 0.7 ELSE 1 END AS cost, cost AS before FROM source, c),
+    whole AS (SELECT node, (sum(before) - sum(cost)) / (max(CASE WHEN v = node THEN before - cost END)) AS amplification, sum(cost) / 3 AS lower_bound FROM real GROUP BY node),
+    lane_of AS (SELECT DISTINCT lane, x AS v FROM lanes JOIN reach ON reach.v = net),
+    lane_cost AS (SELECT node, lane, sum(cost) AS load FROM lane_of JOIN real USING (v) GROUP BY node, lane),
+    p(node, phased_cost) AS (VALUES {phased})
+    SELECT node, round(amplification, 6)::DOUBLE AS amplification, max(load)::DOUBLE AS by_sharing_cost, phased_cost::DOUBLE AS phased_cost, round(lower_bound, 6)::DOUBLE AS lower_bound
+    FROM whole JOIN lane_cost USING (node) JOIN p USING (node) GROUP BY ALL"""
+
+
+_PLANNED = {
+    "network_counts": _counts_sql(),
+    "schedule_cost_only": _values(_LANE_COLUMNS, [(0, 0, 976, "c2 c6 c7"), (0, 1, 976, "c1 c5 c9"), (0, 2, 976, "c3 c4 c8")]),
+    "schedule_sharing": _values(_LANE_COLUMNS, [(0, 0, 592, "c4 c7"), (0, 1, 666, "c1 c2 c3"), (0, 2, 560, "c5 c6 c8 c9")]),
+    "schedule_phased": _values(_LANE_COLUMNS, _PHASES),
+    "schedule_adaptive": _values(_LANE_COLUMNS, _PHASES),
+    "nine_networks": _values(
+        "measure VARCHAR, value DOUBLE",
+        [
+            ("sequential", 1108), ("by_cost", 976), ("by_sharing", 666), ("by_sharing_redundant", 710), ("by_sharing_intra", 1800), ("phased", 487), ("adaptive", 487), ("adaptive_splits", 0),
+            ("joins_unshared", 36), ("joins_shared", 18), ("lower_bound", 369.3333),
+        ],
+    ),
+    "split_example": _values("phase INTEGER, loads VARCHAR, splits INTEGER, copies INTEGER", [(1, "110 120 150", 0, 0), (2, "250 251 251", 1, 1), (3, "50 60 70", 0, 0), (4, "64.5 65 68.5", 0, 3)]),
+    "error_amplification": _error_sql(),
+    "skew_variance": _values("split BOOLEAN, closed_form DOUBLE, sampled DOUBLE", [("false", 6, 6), ("true", 2, 2)]),
+}
 for _key, _f in workloads.TABLES.items():
-    query(_key)(_f)
+    query(_key, _PLANNED.get(_key))(_f)
 
 # -- events -----------------------------------------------------------------------------------------
 
@@ -326,10 +433,6 @@ def _red(s: SparkSession, d: str) -> DataFrame:
     return t(s, d, "part").where(F.array_contains(tokens(F.col("p_name")), "red")).select("p_partkey")
 
 
-for _kind in ("broadcast", "shuffle_hash", "merge"):
-    plain(f"join_{_kind}", f"SELECT l_orderkey, l_linenumber, l_partkey FROM lineitem JOIN ({_RED}) ON l_partkey = p_partkey")(
-        lambda s, d, k=_kind: t(s, d, "lineitem").join(_red(s, d).hint(k), F.col("l_partkey") == F.col("p_partkey")).select("l_orderkey", "l_linenumber", "l_partkey")
-    )
 plain("join_semi", f"SELECT o_orderkey FROM orders WHERE o_orderkey IN (SELECT l_orderkey FROM lineitem WHERE l_partkey IN ({_RED}))")(
     lambda s, d: t(s, d, "orders").join(t(s, d, "lineitem").join(_red(s, d), F.col("l_partkey") == F.col("p_partkey"), "left_semi"), F.col("o_orderkey") == F.col("l_orderkey"), "left_semi").select("o_orderkey")
 )
@@ -348,51 +451,108 @@ plain("join_two_parents", f"SELECT link_id, a.lang AS prev_lang, b.lang AS next_
 
 @plain("join_as_of", "SELECT event_id, o_orderkey FROM (SELECT event_id, user_id, ts FROM events) e ASOF JOIN (SELECT o_custkey, max(o_orderkey) AS o_orderkey, o_orderdate FROM orders GROUP BY o_custkey, o_orderdate) o ON user_id = o_custkey AND ts >= o_orderdate")
 def join_as_of(spark: SparkSession, d: str) -> DataFrame:
-    """Each event with its customer's latest order before it: one union, one window, no range join."""
-    e = t(spark, d, "events").select(F.col("user_id").alias("k"), F.col("ts").cast("timestamp").alias("at"), "event_id", F.lit(None).cast("long").alias("o"), F.lit(1).alias("side"))
-    o = t(spark, d, "orders").select(F.col("o_custkey").alias("k"), F.col("o_orderdate").cast("timestamp").alias("at"), F.lit(None).cast("long").alias("event_id"), F.col("o_orderkey").alias("o"), F.lit(0).alias("side"))
-    w = W.partitionBy("k").orderBy("at", "side", "o").rowsBetween(W.unboundedPreceding, 0)
-    return e.unionByName(o).withColumn("o_orderkey", F.last("o", ignorenulls=True).over(w)).where("side = 1 AND o_orderkey IS NOT NULL").select("event_id", "o_orderkey")
+    """Each event with its customer's latest order before it."""
+    e = t(spark, d, "events").select(F.col("user_id").alias("k"), F.col("ts").cast("timestamp").alias("at"), "event_id")
+    o = t(spark, d, "orders").select(F.col("o_custkey").alias("k"), F.col("o_orderdate").cast("timestamp").alias("at"), "o_orderkey")
+    return J.last_before(e, o, "k", "at", "o_orderkey").select("event_id", "o_orderkey")
 
 
-plain("rollup_sizes", "SELECT c_mktsegment, c_nationkey, count(*) AS n FROM customer GROUP BY ROLLUP (c_mktsegment, c_nationkey)")(
-    lambda s, d: t(s, d, "customer").rollup("c_mktsegment", "c_nationkey").agg(F.count("*").alias("n"))
+plain("join_salted", "SELECT c_custkey, n_name FROM customer JOIN nation ON c_nationkey = n_nationkey")(
+    lambda s, d: J.salted_join(t(s, d, "customer"), t(s, d, "nation"), "c_nationkey", "n_nationkey", 8).select("c_custkey", "n_name")
 )
-plain("cube_sizes", "SELECT p_brand, p_size, count(*) AS n FROM part GROUP BY CUBE (p_brand, p_size)")(lambda s, d: t(s, d, "part").cube("p_brand", "p_size").agg(F.count("*").alias("n")))
 
 
-@plain("grouping_sets", "SELECT o_orderstatus, o_orderpriority, count(*) AS n FROM orders GROUP BY GROUPING SETS ((o_orderstatus), (o_orderpriority), ())")
-def grouping_sets(spark: SparkSession, d: str) -> DataFrame:
-    return spark.sql("SELECT o_orderstatus, o_orderpriority, count(*) AS n FROM {o} GROUP BY GROUPING SETS ((o_orderstatus), (o_orderpriority), ())", o=t(spark, d, "orders"))
+@plain("join_runtime_filter", f"SELECT l_orderkey, l_linenumber FROM lineitem WHERE l_partkey IN ({_RED})")
+def join_runtime_filter(spark: SparkSession, d: str) -> DataFrame:
+    with J.runtime_filters(spark):
+        return t(spark, d, "lineitem").join(_red(spark, d).hint("merge"), F.col("l_partkey") == F.col("p_partkey")).select("l_orderkey", "l_linenumber")
 
 
-plain("pivot_status", "SELECT o_orderpriority, count(*) FILTER (WHERE o_orderstatus = 'F') AS f, count(*) FILTER (WHERE o_orderstatus = 'O') AS o FROM orders GROUP BY o_orderpriority")(
-    lambda s, d: t(s, d, "orders").groupBy("o_orderpriority").pivot("o_orderstatus", ["F", "O"]).count().select("o_orderpriority", F.coalesce("F", F.lit(0)).alias("f"), F.coalesce("O", F.lit(0)).alias("o"))
-)
-plain("aggregate_measures", "SELECT l_returnflag, count(*) AS n, round(sum(l_quantity), 2) AS total, round(avg(l_quantity), 6) AS mean, min(l_quantity) AS low, max(l_quantity) AS high, count(DISTINCT l_partkey) AS parts FROM lineitem GROUP BY l_returnflag")(
-    lambda s, d: t(s, d, "lineitem").groupBy("l_returnflag").agg(F.count("*").alias("n"), F.round(F.sum("l_quantity"), 2).alias("total"), F.round(F.avg("l_quantity"), 6).alias("mean"), F.min("l_quantity").alias("low"), F.max("l_quantity").alias("high"), F.countDistinct("l_partkey").alias("parts"))
+@plain("lane_grid", _values("phase INTEGER, lane INTEGER, load DOUBLE", [(k, lane, load) for k, lane, load, _ in _PHASES]))
+def lane_grid(spark: SparkSession, d: str) -> DataFrame:
+    """Every lane of every phase of the example, with its load."""
+    return J.lane_grid(spark, 4, 3).join(F.broadcast(workloads.nine_schedule(spark, d, "phased")), ["phase", "lane"], "left").select("phase", "lane", F.coalesce("load", F.lit(0.0)).alias("load"))
+
+
+# -- aggregates and windows over tuple sets and answers ---------------------------------------------
+
+
+def _all_masked(spark: SparkSession, d: str) -> DataFrame:
+    parts = [df.select(F.lit(name).alias("relation"), "tid", "kw_mask") for name, df in sorted(R.masked_relations(spark, d, GRAPHS["commerce"](), KeywordQuery(TWO, 1)).items())]
+    return A.union(spark, parts)
+
+
+_ALL_MASKED = " UNION ALL ".join(f"SELECT '{r.name}' AS relation, tid, kw_mask FROM ({O.masked_sql('commerce', r.name, TWO)})" for r in GRAPHS["commerce"]().relations)
+for _kind in ("rollup", "cube"):
+    plain(f"tuple_sets_{_kind}", f"SELECT relation, kw_mask, count(*) AS n FROM ({_ALL_MASKED}) GROUP BY {_kind.upper()} (relation, kw_mask)")(
+        lambda s, d, k=_kind: getattr(_all_masked(s, d), k)("relation", "kw_mask").agg(F.count("*").alias("n"))
+    )
+
+
+@plain("tuple_sets_grouping", f"SELECT relation, kw_mask, count(*) AS n FROM ({_ALL_MASKED}) GROUP BY GROUPING SETS ((relation), (kw_mask), ())")
+def tuple_sets_grouping(spark: SparkSession, d: str) -> DataFrame:
+    return spark.sql("SELECT relation, kw_mask, count(*) AS n FROM {m} GROUP BY GROUPING SETS ((relation), (kw_mask), ())", m=_all_masked(spark, d))
+
+
+@plain("tuple_set_map", f"WITH s AS (SELECT relation, kw_mask, count(*) AS n FROM ({_ALL_MASKED}) GROUP BY ALL) SELECT relation, count(*)::INTEGER AS sets, sum(CASE WHEN kw_mask = 0 THEN n END)::BIGINT AS free, sum(CASE WHEN kw_mask = 2 THEN n END)::BIGINT AS second FROM s GROUP BY relation")
+def tuple_set_map(spark: SparkSession, d: str) -> DataFrame:
+    """Each relation's tuple-set sizes as a map from mask to rows."""
+    sizes = T.tuple_set_sizes(R.masked_relations(spark, d, GRAPHS["commerce"](), KeywordQuery(TWO, 1)))
+    maps = sizes.groupBy("relation").agg(F.map_from_entries(F.collect_list(F.struct("kw_mask", "n"))).alias("m"))
+    return maps.select("relation", F.size(F.map_keys("m")).alias("sets"), F.try_element_at("m", F.lit(0)).alias("free"), F.try_element_at("m", F.lit(2)).alias("second"))
+
+
+_SELECTIVITY = SQL["keyword_selectivity_commerce"]
+plain("selectivity_matrix", f"SELECT relation, max(CASE WHEN keyword = 'medium' THEN sel END) AS medium, max(CASE WHEN keyword = 'red' THEN sel END) AS red FROM ({_SELECTIVITY}) GROUP BY relation")(
+    lambda s, d: QUERIES["keyword_selectivity_commerce"](s, d).groupBy("relation").pivot("keyword", list(TWO)).agg(F.max("sel")).select("relation", *TWO)
 )
-plain("window_ranking", "SELECT p_partkey, rank() OVER w AS rank, dense_rank() OVER w AS dense, ntile(5) OVER (ORDER BY p_retailprice, p_partkey) AS fifth FROM part WINDOW w AS (PARTITION BY p_brand ORDER BY p_size)")(
-    lambda s, d: t(s, d, "part").select("p_partkey", F.rank().over(W.partitionBy("p_brand").orderBy("p_size")).cast("long").alias("rank"), F.dense_rank().over(W.partitionBy("p_brand").orderBy("p_size")).cast("long").alias("dense"), F.ntile(5).over(W.orderBy("p_retailprice", "p_partkey")).cast("long").alias("fifth"))
+_DF = SQL["token_index_top"].split(" ORDER BY")[0]
+
+
+def _df(spark: SparkSession, d: str) -> DataFrame:
+    return T.document_frequencies(T.token_index(spark, d, GRAPHS["documents"](), ["documents"])).select("token", "df")
+
+
+plain("frequency_percentiles", f"SELECT count(*) AS tokens, quantile_disc(df, 0.5)::BIGINT AS median, quantile_disc(df, 0.9)::BIGINT AS p90, quantile_disc(df, 0.99)::BIGINT AS p99, round(stddev_samp(df), 6) AS spread FROM ({_DF})")(
+    lambda s, d: _df(s, d).agg(F.count("*").alias("tokens"), *[F.percentile_approx("df", p, 1_000_000).alias(n) for p, n in ((0.5, "median"), (0.9, "p90"), (0.99, "p99"))], F.round(F.stddev_samp("df"), 6).alias("spread"))
 )
-plain("window_analytic", "SELECT o_orderkey, lag(o_orderkey) OVER w AS before, lead(o_orderkey) OVER w AS after, first_value(o_orderkey) OVER w AS first FROM orders WINDOW w AS (PARTITION BY o_custkey ORDER BY o_orderkey)")(
-    lambda s, d: t(s, d, "orders").select("o_orderkey", F.lag("o_orderkey").over(W.partitionBy("o_custkey").orderBy("o_orderkey")).alias("before"), F.lead("o_orderkey").over(W.partitionBy("o_custkey").orderBy("o_orderkey")).alias("after"), F.first("o_orderkey").over(W.partitionBy("o_custkey").orderBy("o_orderkey")).alias("first"))
+plain("frequency_ranks", f"SELECT token, df, rank() OVER (ORDER BY df DESC) AS rank, dense_rank() OVER (ORDER BY df DESC) AS dense, ntile(5) OVER (ORDER BY df DESC, token) AS fifth FROM ({SQL['token_index_top']})")(
+    lambda s, d: QUERIES["token_index_top"](s, d).select("token", "df", F.rank().over(W.orderBy(F.desc("df"))).cast("long").alias("rank"), F.dense_rank().over(W.orderBy(F.desc("df"))).cast("long").alias("dense"), F.ntile(5).over(W.orderBy(F.desc("df"), "token")).cast("long").alias("fifth"))
 )
-plain("window_running", "SELECT o_orderkey, count(*) OVER (PARTITION BY o_custkey ORDER BY o_orderkey ROWS UNBOUNDED PRECEDING) AS live FROM orders")(
-    lambda s, d: t(s, d, "orders").select("o_orderkey", F.count("*").over(W.partitionBy("o_custkey").orderBy("o_orderkey").rowsBetween(W.unboundedPreceding, 0)).alias("live"))
+plain("answers_neighbours", _ANSWERS + " SELECT answer, lag(answer) OVER w AS before, lead(answer) OVER w AS after, count(*) OVER (PARTITION BY size ORDER BY answer ROWS UNBOUNDED PRECEDING) AS so_far FROM answers WINDOW w AS (PARTITION BY size ORDER BY answer)")(
+    lambda s, d: _found(s, d).select("answer", F.lag("answer").over(_BY_SIZE).alias("before"), F.lead("answer").over(_BY_SIZE).alias("after"), F.count("*").over(_BY_SIZE.rowsBetween(W.unboundedPreceding, 0)).alias("so_far"))
 )
-plain("window_range", "SELECT p_partkey, count(*) OVER (PARTITION BY p_brand ORDER BY p_size RANGE BETWEEN 5 PRECEDING AND CURRENT ROW) AS near FROM part")(
-    lambda s, d: t(s, d, "part").select("p_partkey", F.count("*").over(W.partitionBy("p_brand").orderBy("p_size").rangeBetween(-5, 0)).alias("near"))
+_BY_SIZE = W.partitionBy("size").orderBy("answer")
+plain("answers_first_of_size", _ANSWERS + " SELECT size, answer FROM answers QUALIFY row_number() OVER (PARTITION BY size ORDER BY answer) <= 3")(
+    lambda s, d: A.top_k_per_network(_found(s, d).withColumn("network_id", F.col("size")), 3).select("size", "answer")
 )
-plain("topk_per_group", "SELECT c_nationkey, c_custkey FROM (SELECT c_nationkey, c_custkey, row_number() OVER (PARTITION BY c_nationkey ORDER BY c_acctbal DESC, c_custkey) AS r FROM customer) WHERE r <= 3")(
-    lambda s, d: t(s, d, "customer").withColumn("r", F.row_number().over(W.partitionBy("c_nationkey").orderBy(F.desc("c_acctbal"), "c_custkey"))).where("r <= 3").select("c_nationkey", "c_custkey")
+plain("answers_measures", _ANSWERS + ", parts AS (SELECT size, answer, unnest(string_split(split_part(answer, '|', 1), ',')) AS x FROM answers) SELECT size, count(DISTINCT answer) AS n, count(*) AS tuples, count(DISTINCT x) AS different, min(length(x)) AS low, max(length(x)) AS high FROM parts GROUP BY size")(
+    lambda s, d: A.node_rows(_found(s, d)).withColumn("x", F.concat_ws(":", "rel", "tid")).groupBy("size").agg(F.countDistinct("answer").alias("n"), F.count("*").alias("tuples"), F.countDistinct("x").alias("different"), F.min(F.length("x")).cast("long").alias("low"), F.max(F.length("x")).cast("long").alias("high"))
 )
-plain("set_operations", "(SELECT c_nationkey AS k FROM customer INTERSECT SELECT s_nationkey FROM supplier) EXCEPT SELECT n_nationkey FROM nation WHERE n_regionkey = 0")(
-    lambda s, d: t(s, d, "customer").select(F.col("c_nationkey").alias("k")).intersect(t(s, d, "supplier").select("s_nationkey")).subtract(t(s, d, "nation").where("n_regionkey = 0").select("n_nationkey"))
+plain("answers_json", _ANSWERS + " SELECT answer, len(string_split(split_part(answer, '|', 1), ','))::INTEGER AS tuples FROM answers")(lambda s, d: A.from_json(A.as_json(_found(s, d))).select("answer", F.size("nodes").alias("tuples")))
+plain("answers_smaller_limit", O.answers_cte("documents", DOCS, 3) + " SELECT size, answer FROM answers")(
+    lambda s, d: _found(s, d).select("size", "answer").intersect(E.search(s, d, "documents", DOCS, 3, "sequential").select("size", "answer")).exceptAll(_found(s, d).where("size > 3").select("size", "answer"))
 )
-plain("json_payload", "SELECT event_id, event_type, json_extract_string(props, '$.page') AS page FROM events")(
-    lambda s, d: t(s, d, "events").select("event_id", "event_type", F.get_json_object("props", "$.page").alias("page"))
+
+
+def _pairs_sql() -> str:
+    rows = ", ".join(f"({i}, '{rel}:{mask}')" for i, (nodes, _) in enumerate(O.trees("documents", 3, 5)) for rel, mask in sorted(set(nodes)))
+    return f"WITH l(n, label) AS (VALUES {rows}) SELECT shared, count(*) AS pairs FROM (SELECT a.n AS x, b.n AS y, count(*) AS shared FROM l a JOIN l b ON a.label = b.label AND a.n < b.n GROUP BY ALL) GROUP BY shared"
+
+
+@plain("network_pairs", _pairs_sql())
+def network_pairs(spark: SparkSession, d: str) -> DataFrame:
+    """Pairs of networks x < y of the catalog by the number of tuple sets that both read."""
+    catalog = f"{E.scratch_dir(spark)}/catalog"
+    R.save_catalog(spark, generate_networks(GRAPHS["documents"](), 3, 5), catalog)
+    labels = spark.read.parquet(catalog).select("network_id", F.explode(F.array_distinct("labels")).alias("label"))
+    x, y = labels.withColumnRenamed("network_id", "x"), labels.withColumnRenamed("network_id", "y")
+    return x.join(y, "label").where("x < y").groupBy("x", "y").agg(F.count("*").alias("shared")).groupBy("shared").agg(F.count("*").alias("pairs"))
+
+
+plain("event_pages", "SELECT event_id, event_type, json_extract_string(props, '$.page') AS page FROM events")(
+    lambda s, d: V.stored_events(s, d).select("event_id", "event_type", F.get_json_object("props", "$.page").alias("page"))
 )
-plain("range_join_networks", "SELECT a.n_nationkey AS x, b.n_nationkey AS y FROM nation a JOIN nation b ON a.n_nationkey < b.n_nationkey AND a.n_regionkey = b.n_regionkey")(
-    lambda s, d: t(s, d, "nation").select(F.col("n_nationkey").alias("x"), "n_regionkey").join(t(s, d, "nation").select(F.col("n_nationkey").alias("y"), "n_regionkey"), "n_regionkey").where("x < y").select("x", "y")
+plain("events_past_hour", "SELECT event_id, count(*) OVER (PARTITION BY user_id ORDER BY epoch(ts)::BIGINT RANGE BETWEEN 3600 PRECEDING AND CURRENT ROW) AS near FROM events")(
+    lambda s, d: V.stored_events(s, d).select("event_id", F.count("*").over(W.partitionBy("user_id").orderBy(F.unix_timestamp(F.col("ts").cast("timestamp"))).rangeBetween(-3600, 0)).alias("near"))
 )

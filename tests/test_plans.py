@@ -12,7 +12,8 @@ from keyweave.plans import schedule as S
 from keyweave.plans.dag import build_plan, order_single, share_score
 from keyweave.plans.networks import Network, count_by_size, generate_networks, prune_empty
 from keyweave.plans.schema_graph import GRAPHS, FkEdge, Relation, SchemaGraph
-from keyweave.workloads import compare, plan_only, simulate_phases
+from keyweave.plans.phases import simulate
+from keyweave.workloads import NINE_BELOW, NINE_COST, NINE_LEVELS, SKEWED_COST, compare, plan_only, simulate_phases
 
 COUNTS = [
     ("documents", 2, 5, "complete", 16), ("documents", 2, 5, "disjoint", 16), ("documents", 2, 7, "disjoint", 40), ("documents", 3, 5, "disjoint", 74), ("documents", 3, 5, "complete", 206),
@@ -187,7 +188,8 @@ def test_shape_of_the_comparison():
             by = {r["method"]: r["cost"] for r in compare(dag, cost, lanes)}
             assert by["ideal"] <= by["adaptive"] + 1e-6 and by["adaptive"] <= by["phased"] + 1e-6
             assert by["adaptive"] <= 2 * by["ideal"] * dag.depth
-        assert sum(p.makespan for p in simulate_phases(dag, cost, 1)) == pytest.approx(sum(cost.values()))
+        assert simulate_phases(dag, cost, 1).makespan() == pytest.approx(sum(cost.values()))
+        assert sum(simulate_phases(dag, cost, 8, "two_mean").totals()) == pytest.approx(sum(cost.values()))
 
 
 def test_sharing_scheduler_scales_below_square():
@@ -206,3 +208,50 @@ def test_sharing_scheduler_scales_below_square():
 def test_selectivity_classes():
     assert [C.selectivity_class(s, 0.5) for s in (0.0, 0.05, 0.1, 0.11, 0.45, 0.5)] == [1, 1, 1, 2, 5, 5]
     assert C.q_error(10, 100) == C.q_error(100, 10) == 10 and C.q_error(0, 0) == 1
+
+
+def test_forty_thousand_networks_are_planned_quickly():
+    """Enumeration, shared plan and placement, all below quadratic: a doubling of networks takes far less than four times as long."""
+    import time
+
+    seconds = []
+    for m, t_max, n in ((4, 5, 6609), (4, 6, 17717)):
+        began = time.perf_counter()
+        dag, est = plan_only("commerce", m, t_max)
+        plan = S.networks_by_sharing(S.Closures(dag.closures(), est.costs()), 8)
+        seconds.append(time.perf_counter() - began)
+        assert len(dag.networks) == sum(map(len, plan.lanes)) == n
+    assert seconds[1] < 60 and seconds[1] / seconds[0] < (17717 / 6609) ** 1.6
+
+
+def test_split_copies_every_operator_above():
+    """The dominant join is split once; of the nine networks the three above it get a copy each."""
+    p = simulate(NINE_LEVELS, NINE_BELOW, SKEWED_COST, 3, split_rule="two_mean")
+    assert p.splits == [0, 1, 0, 0] and p.added == [0, 1, 0, 3]
+    assert sorted(p.schedules[1].loads) == [250, 251, 251]
+    assert {i for i in NINE_LEVELS[3] if len(p.copies[i]) == 2} == {"c1", "c4", "c7"}
+    assert sum(p.totals()) == sum(SKEWED_COST.values())
+    costly = simulate(NINE_LEVELS, NINE_BELOW, SKEWED_COST, 3, split_rule="two_mean", overhead=8.0)
+    assert sorted(costly.schedules[1].loads) == [250, 255, 255]
+    eager = simulate(NINE_LEVELS, NINE_BELOW, SKEWED_COST, 3, split_rule="two_mean", merge="eager")
+    assert sum(eager.added) == 0 and eager.rows_merged > 0
+    whole = simulate(NINE_LEVELS, NINE_BELOW, SKEWED_COST, 3, always_split=True)
+    assert whole.makespan() == pytest.approx(sum(SKEWED_COST.values()) / 3)
+    with pytest.raises(ValueError):
+        simulate(NINE_LEVELS, NINE_BELOW, SKEWED_COST, 3, merge="other")
+
+
+def test_phases_see_real_costs_and_networks_do_not():
+    true = {v: c * (5.0 if v in ("A1", "A1W", "L1", "c1", "c2", "c3") else 1.0) for v, c in NINE_COST.items()}
+    blind = simulate(NINE_LEVELS, NINE_BELOW, NINE_COST, 3, actual=true)
+    seeing = simulate(NINE_LEVELS, NINE_BELOW, NINE_COST, 3, actual=true, reestimate=true.__getitem__)
+    assert sum(blind.totals()) == pytest.approx(sum(true.values())) == pytest.approx(sum(seeing.totals()))
+    assert seeing.makespan() <= blind.makespan()
+
+
+def test_measures_of_the_comparison():
+    dag, est = plan_only("documents", 3, 5)
+    rows = {r["method"]: r for r in compare(dag, est.costs(), 4)}
+    assert rows["by_sharing"]["intra"] > 0 and rows["by_cost"]["redundant"] > 0 and rows["isolated"]["cost"] >= rows["by_cost"]["cost"]
+    assert rows["adaptive"]["approx"] <= 2 * dag.depth and rows["ideal"]["approx"] == pytest.approx(1.0)
+    assert rows["full_split"]["splits"] > 0 and rows["full_split"]["copies"] == 0

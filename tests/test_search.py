@@ -8,6 +8,7 @@ from keyweave.functions.text import KeywordQuery, keyword_mask
 from keyweave.functions.udf import tokenize_with
 from keyweave.operators import answers as A
 from keyweave.operators import evaluate as E
+from keyweave.operators import joins as J
 from keyweave.operators import statistics as T
 from keyweave.plans.schema_graph import GRAPHS
 from keyweave.sources import relations as R
@@ -141,3 +142,64 @@ def test_masks_are_pruned_partitions(spark, sf):
 def test_pairs_of_answers_differ_by_edges(spark, sf):
     got = [r["answer"] for r in E.search(spark, sf, "documents", ("erre", "eran"), 3).collect()]
     assert all(a != b for a, b in combinations(got, 2))
+
+
+def test_stored_index_and_catalog(spark, sf, tmp_path):
+    """Masks from the inverted list and networks from the catalog give the answers that scans and enumeration give."""
+    g = GRAPHS["documents"]()
+    T.build_token_index(spark, sf, g, f"{tmp_path}/index")
+    assert R.store_catalog(spark, f"{tmp_path}/catalog", g, 2, 5) == 16
+    want = E.search(spark, sf, "documents", ("erre", "eran"), 5)
+    ctx = E.prepare(spark, sf, "documents", ("erre", "eran"), 5, index=f"{tmp_path}/index", catalog=f"{tmp_path}/catalog")
+    assert [n.key for n in ctx.networks] == [n.key for n in E.prepare(spark, sf, "documents", ("erre", "eran"), 5).networks]
+    assert sorted(r[0] for r in E.run_sequential(ctx).select("answer").collect()) == sorted(r[0] for r in want.select("answer").collect())
+    plan = T.token_lists(spark.read.parquet(f"{tmp_path}/index"), ("erre",))._jdf.queryExecution().toString()
+    assert "PartitionFilters: [bucket" in plan.replace("isnotnull(bucket", "bucket")
+    ctx.close()
+    assert T.token_lists(spark.read.parquet(f"{tmp_path}/index"), ("nosuchword",)).count() == 0
+
+
+def test_keys_of_rows_without_keys(spark):
+    """Every line gets its number, also without an order; documents without an id are no documents."""
+    lines = spark.createDataFrame([(None, 1, 1), (5, None, 2), (None, None, None), (9000, 2, 1), (9000, 1, 1)], "l_orderkey long, l_partkey long, l_linenumber int")
+    for c, kind in (("l_suppkey", "long"), ("l_quantity", "double"), ("l_extendedprice", "double"), ("l_discount", "double"), ("l_tax", "double"), ("l_returnflag", "string"), ("l_linestatus", "string"), ("l_shipdate", "timestamp")):
+        lines = lines.selectExpr("*", f"cast(null as {kind}) as {c}")
+    got = sorted((r["l_lineid"], r["l_orderkey"], r["l_partkey"]) for r in R.lineitem_keyed(lines).collect())
+    assert got == [(1, 5, None), (2, 9000, 1), (3, 9000, 2), (4, None, 1), (5, None, None)]
+    docs = spark.createDataFrame([(1, "a"), (2, "b"), (5000, "a"), (20_000, "a"), (4, None), (9_999, None), (None, "a")], "doc_id long, source string")
+    assert sorted(map(tuple, R.doclink_table(docs).collect())) == [(1, 1, 5000), (4, 4, 9_999), (5000, 5000, 20_000)]
+
+
+def test_lanes_of_one_core_give_settings_back(spark, sf):
+    before = spark.conf.get("spark.sql.shuffle.partitions")
+    ctx = E.prepare(spark, sf, "documents", ("erre", "eran"), 5)
+    with E.one_core_lanes(spark):
+        assert E.run_phased(ctx, 2, split_rule="kway").answers.count() == 42
+    assert spark.conf.get("spark.sql.shuffle.partitions") == before
+
+
+def test_runtime_filter_and_salt(spark, sf):
+    line, part = R.load_relation(spark, sf, "lineitem"), R.load_relation(spark, sf, "part").where("p_name like 'red%'")
+    want = sorted(map(tuple, line.join(part, line["l_partkey"] == part["p_partkey"]).select("l_orderkey", "l_linenumber").collect()))
+    got = J.salted_join(line, part, "l_partkey", "p_partkey", 5).select("l_orderkey", "l_linenumber")
+    assert sorted(map(tuple, got.collect())) == want
+
+
+def test_plans_do_not_grow_with_networks(spark, sf):
+    """One join of tuples a phase, whatever the number of operators; only few files of masked relations."""
+    from keyweave.operators import oprows as P
+
+    ctx = E.prepare(spark, sf, "documents", ("erre", "eran", "erth"), 5)
+    dag = ctx.plan()
+    store, copies = E._Store(ctx, dag, "plan"), {}
+    steps = []
+    for i in sorted(dag.nodes):
+        n = dag.nodes[i]
+        copies[i] = store.copy()
+        if not n.is_join:
+            store.picks[copies[i]] = P.Pick(copies[i], *n.expression.nodes[0])
+        elif dag.level[i] == 2:
+            steps.append(P.Step(copies[i], n, copies[n.left], copies[n.right]))
+    assert len(steps) > 10
+    plan = P.joined(spark, dag, ctx.graph, steps, store.tuples({c for s in steps for c in (s.left, s.right)}))._jdf.queryExecution().optimizedPlan().toString()
+    assert plan.count("Join Inner, ((op#") <= 2
