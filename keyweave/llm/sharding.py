@@ -5,7 +5,9 @@ tier holds sizes within one factor); when a tier has a full run, the run is merg
 shards of at most the target size. Readers see only what the newest manifest names. A commit
 creates ``manifest/v<n>`` in one file-system step that fails if another writer was first, so
 versions are a total order and a broken merge leaves only unnamed files, which ``vacuum``
-removes.
+removes. That step is a rename to a name that must not exist: it is safe on file systems whose
+rename is atomic and refuses an existing target (HDFS, ``file:`` through Hadoop); on object stores
+without such a rename one writer at a time must commit.
 
 Rows are moved by their writers alone: an append writes its rows where they lie, a merge reads
 the shards of one run and writes them again. Only file names and sizes reach the driver.
@@ -93,12 +95,27 @@ class ShardStore:
         return [Shard(f"{folder}/{s.getPath().getName()}", s.getLen(), version) for s in self._list(folder) if s.getPath().getName().startswith("part-") and s.getLen() > 0]
 
     def append(self, rows: DataFrame) -> dict:
-        """Add arrivals as new shards and commit. Files without rows are not named."""
-        old = self.manifest()
-        added = self._write(rows, old["version"] + 1, "arrival")
+        """Add arrivals as new shards and commit, again on the newer version where another writer was first. Files without rows are not named."""
+        added = self._write(rows, self.version() + 1, "arrival")
         counts = {r[0].rsplit("/", 1)[-1] for r in self._rows_by_file(added).collect()} if added else set()
         added = [s for s in added if s.path.rsplit("/", 1)[-1] in counts]
-        return self._commit(old, [*old["shards"], *added], rows.schema.json())
+        return self._committed(lambda m: [*m["shards"], *added], rows.schema.json())
+
+    def _committed(self, change, schema: str | None) -> dict:
+        """Commit ``change`` of the newest version's shards. Only the manifest is made again after a conflict: what was written stays.
+
+        ``change`` gives None where the newest version leaves nothing to do.
+        """
+        while True:
+            m = self.manifest()
+            shards = change(m)
+            if shards is None:
+                return m
+            try:
+                return self._commit(m, shards, schema)
+            except CommitConflict:
+                # some other writer has got on, so this ends
+                continue
 
     def _rows_by_file(self, shards: list[Shard]) -> DataFrame:
         """The files that hold a row (one name per file; the rows stay where they are)."""
@@ -130,13 +147,17 @@ class ShardStore:
                 runs.append(run)
         return [r for r in runs if len(r) > 1]
 
-    def compact(self, rounds: int = 8) -> dict:
-        """Merge runs until no tier has one; each round is one write and one commit."""
+    def compact(self) -> dict:
+        """Merge runs until no tier has one; each round is one write and one commit.
+
+        Arrivals that others commit meanwhile stay. Where another compaction took a run's shards
+        first, that run's merge is left out (its files are unnamed, so ``vacuum`` removes them).
+        """
         m = self.manifest()
-        for _ in range(rounds):
+        while True:
             runs = self.plan(m["shards"])
             if not runs:
-                break
+                return m
             # one task, and so one file, for each run: a run is at most one target in size
             parts = [self._frame(m["schema"], r).coalesce(1) for r in runs]
             merged = parts[0]
@@ -144,8 +165,12 @@ class ShardStore:
                 merged = merged.union(p)
             new = self._write(merged, m["version"] + 1, "merged")
             gone = {s.path for r in runs for s in r}
-            m = self._commit(m, [s for s in m["shards"] if s.path not in gone] + new, None)
-        return m
+
+            def swap(now: dict, gone=gone, new=new) -> list[Shard] | None:
+                left = [s for s in now["shards"] if s.path not in gone]
+                return left + new if len(now["shards"]) - len(left) == len(gone) else None
+
+            m = self._committed(swap, None)
 
     def vacuum(self, keep_versions: int = 1) -> int:
         """Delete data files that none of the newest ``keep_versions`` manifests names; number of deleted files."""
