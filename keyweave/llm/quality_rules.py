@@ -7,7 +7,8 @@ precise. The list comes back as one ordered ``CASE WHEN`` over the statistics.
 
 Defined results: null text counts as empty; empty text has zero words and fails the
 base rule; repeated rows are judged each by itself; no labels, or labels of one class,
-give an empty list, which keeps what the base rule keeps; further columns are untouched.
+give an empty list, which keeps what the base rule keeps; further columns are untouched, but for
+``_stat`` and ``_kept``, which are the result's.
 """
 
 from __future__ import annotations
@@ -70,37 +71,46 @@ def _repeat_words(words: Column, n_words: Column) -> Column:
     return F.when(n_words < WINDOW, F.lit(0)).otherwise(counted[0])
 
 
+def statistics_of(text: Column) -> Column:
+    """A struct of the five counts and the ratios of one text, as one expression: no column is added on the way."""
+
+    def counted(body: Column, words: Column) -> Column:
+        n = F.size(words)
+        lines = F.filter(F.split(body, "\n"), lambda x: x.rlike(r"[^\x20\x09-\x0D]"))
+        counts = {
+            "n_words": n,
+            "word_chars": F.length(F.translate(body, " \t\n\x0b\f\r", "")),
+            "n_symbols": F.length(body) - F.length(F.translate(body, SYMBOLS, "")),
+            "lines": F.size(lines),
+            "n_dup_lines": F.size(lines) - F.size(F.array_distinct(lines)),
+            "n_repeat_words": _repeat_words(words, n),
+            "digits": F.length(body) - F.length(F.translate(body, "0123456789", "")),
+            "upper": F.length(body) - F.length(F.translate(body, "ABCDEFGHIJKLMNOPQRSTUVWXYZ", "")),
+            "stops": F.size(F.filter(words, lambda w: w.isin(FUNCTION_WORDS))),
+        }
+        return F.struct(*[v.cast("long").alias(k) for k, v in counts.items()])
+
+    def rated(c: Column) -> Column:
+        per_word, per_char = F.greatest(c["n_words"], F.lit(1)), F.greatest(c["word_chars"], F.lit(1))
+        ratios = {
+            "chars_per_word": c["word_chars"] / per_word,
+            "symbols_per_word": c["n_symbols"] / per_word,
+            "dup_lines_per_line": c["n_dup_lines"] / F.greatest(c["lines"], F.lit(1)),
+            "repeat_share": c["n_repeat_words"] / per_word,
+            "digit_share": c["digits"] / per_char,
+            "upper_share": c["upper"] / per_char,
+            "stop_share": c["stops"] / per_word,
+        }
+        return F.struct(*[c[k].alias(k) for k in BASE_COLUMNS], *[v.alias(k) for k, v in ratios.items()])
+
+    # a one-element array binds each intermediate to a lambda variable, so it is computed once
+    split = F.transform(F.array(text), lambda b: F.struct(b.alias("b"), words_of(b).alias("w")))
+    return F.transform(F.transform(split, lambda x: counted(x["b"], x["w"])), rated)[0]
+
+
 def with_statistics(docs: DataFrame, text: str = "text") -> DataFrame:
     """``docs`` plus a struct column ``_stat`` of the five counts and the ratios."""
-    body = text_of(text)
-    inner = docs.withColumn("_body", body).withColumn("_words", words_of(F.col("_body")))
-    n = F.size("_words")
-    lines = F.filter(F.split(F.col("_body"), "\n"), lambda x: x.rlike(r"[^\x20\x09-\x0D]"))
-    counts = {
-        "n_words": n,
-        "word_chars": F.length(F.translate("_body", " \t\n\x0b\f\r", "")),
-        "n_symbols": F.length("_body") - F.length(F.translate("_body", SYMBOLS, "")),
-        "_lines": F.size(lines),
-        "n_dup_lines": F.size(lines) - F.size(F.array_distinct(lines)),
-        "n_repeat_words": _repeat_words(F.col("_words"), n),
-        "_digits": F.length("_body") - F.length(F.translate("_body", "0123456789", "")),
-        "_upper": F.length("_body") - F.length(F.translate("_body", "ABCDEFGHIJKLMNOPQRSTUVWXYZ", "")),
-        "_stops": F.size(F.filter("_words", lambda w: w.isin(FUNCTION_WORDS))),
-    }
-    inner = inner.withColumn("_c", F.struct(*[v.cast("long").alias(k) for k, v in counts.items()])).drop("_body", "_words")
-    c = {k: F.col("_c")[k] for k in counts}
-    per_word, per_char = F.greatest(c["n_words"], F.lit(1)), F.greatest(c["word_chars"], F.lit(1))
-    ratios = {
-        "chars_per_word": c["word_chars"] / per_word,
-        "symbols_per_word": c["n_symbols"] / per_word,
-        "dup_lines_per_line": c["n_dup_lines"] / F.greatest(c["_lines"], F.lit(1)),
-        "repeat_share": c["n_repeat_words"] / per_word,
-        "digit_share": c["_digits"] / per_char,
-        "upper_share": c["_upper"] / per_char,
-        "stop_share": c["_stops"] / per_word,
-    }
-    stat = F.struct(*[c[k].alias(k) for k in BASE_COLUMNS], *[v.alias(k) for k, v in ratios.items()])
-    return inner.withColumn("_stat", stat).drop("_c")
+    return docs.withColumn("_stat", statistics_of(text_of(text)))
 
 
 @dataclass
@@ -186,7 +196,9 @@ def train(docs: DataFrame, labels: DataFrame, max_rows: int = MAX_TRAINING_ROWS)
         labels.where(F.col("quality").isNotNull() & F.col("doc_id").isNotNull()).groupBy("doc_id").agg(F.min("quality").alias("_quality"))
         .orderBy(F.xxhash64("doc_id"), "doc_id").limit(max_rows)
     )
-    picked = docs.select("doc_id", "text").join(F.broadcast(sample), "doc_id")
+    # ids may repeat in the documents: of each labelled id one row, so the bound holds whatever the documents are
+    first = F.min_by(F.struct("text"), F.xxhash64("text"))
+    picked = docs.select("doc_id", "text").join(F.broadcast(sample), "doc_id").groupBy("doc_id", "_quality").agg(first.alias("_t")).select("doc_id", "_quality", F.col("_t.text").alias("text"))
     rows = with_statistics(picked).select("doc_id", "_quality", "_stat.*").collect()
     rows.sort(key=lambda r: (hash((r["doc_id"] * 2654435761) % 2**32), r["doc_id"]))
     if not rows:
