@@ -177,6 +177,10 @@ def write_store(docs: DataFrame, path: str, out: str, end_id: int, doc_id: str =
     dictionary = train_dictionary(docs, path, end_id)
     spark.createDataFrame([(bytearray(dictionary),)], "dictionary binary").coalesce(1).write.parquet(f"{out}/dictionary")
     end = struct.pack("<I", end_id)
+    size = docs.agg(F.count("*").alias("k")).first()
+    ranges = max(1, min(MAX_RANGES, size["k"] * 3_000 // RANGE_CHARS))
+    cuts = docs.agg(F.percentile_approx("doc_id", [i / ranges for i in range(1, ranges)], max(10_000, 10 * ranges))).first()[0] if ranges > 1 else []
+    edges = np.unique(np.asarray(cuts or [], np.int64))
 
     def encode(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         e, z = encoder(path), _compressor(dictionary)
@@ -184,23 +188,16 @@ def write_store(docs: DataFrame, path: str, out: str, end_id: int, doc_id: str =
             for start in range(0, b.num_rows, 1000):
                 part = b.slice(start, 1000)
                 ids = e.encode(part.column(1).to_pylist(), end)
+                doc = part.column(0).fill_null(NULL_ID).to_numpy()
+                # the range of an id is the number of cuts not above it; null ids lie in the first
+                bucket = pa.array(np.searchsorted(edges, doc, "right").astype(np.int64))
                 yield pa.RecordBatch.from_arrays(
-                    [part.column(0), pa.array([len(x) // 4 for x in ids], pa.int64()), pa.array([zlib.crc32(x) for x in ids], pa.int64()), pa.array([z.compress(x) for x in ids], pa.binary())],
-                    names=["doc_id", "n", "crc", "frame"],
+                    [bucket, part.column(0), pa.array([len(x) // 4 for x in ids], pa.int64()), pa.array([zlib.crc32(x) for x in ids], pa.int64()), pa.array([z.compress(x) for x in ids], pa.binary())],
+                    names=["bucket", "doc_id", "n", "crc", "frame"],
                 )
 
-    frames = map_arrow(docs, encode, "doc_id long, n long, crc long, frame binary")
-    size = docs.agg(F.count("*").alias("k")).first()
-    ranges = max(1, min(MAX_RANGES, size["k"] * 3_000 // RANGE_CHARS))
-    cuts = docs.agg(F.percentile_approx("doc_id", [i / ranges for i in range(1, ranges)], max(10_000, 10 * ranges))).first()[0] if ranges > 1 else []
-    cuts = np.unique(np.asarray(cuts or [], np.int64)).tolist()
-    bucket = F.when(F.col("doc_id").isNull(), F.lit(0))
-    if cuts:
-        # the number of cuts not above the id, by binary search over the literal array
-        bucket = bucket.otherwise(_rank(F.col("doc_id"), cuts))
-    else:
-        bucket = bucket.otherwise(F.lit(0))
-    placed = frames.withColumn("bucket", bucket.cast("long")).repartition(len(cuts) + 1, "bucket").sortWithinPartitions("bucket", F.col("doc_id").asc_nulls_first(), "n", "crc", "frame")
+    frames = map_arrow(docs, encode, "bucket long, doc_id long, n long, crc long, frame binary")
+    placed = frames.repartition(len(edges) + 1, "bucket").sortWithinPartitions("bucket", F.col("doc_id").asc_nulls_first(), "n", "crc", "frame")
 
     def pack(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         rows: list[tuple[int, bytes, int]] = []
@@ -227,16 +224,6 @@ def write_store(docs: DataFrame, path: str, out: str, end_id: int, doc_id: str =
     return dictionary
 
 
-def _rank(value, cuts: list[int]):
-    """How many of the sorted ``cuts`` are at most ``value``: nested comparisons, log of their number deep."""
-    if not cuts:
-        return F.lit(0)
-    if len(cuts) > 64:  # a literal array keeps the expression small
-        return F.size(F.filter(F.array(*map(F.lit, cuts)), lambda c: c <= value))
-    mid = len(cuts) // 2
-    return F.when(value < cuts[mid], _rank(value, cuts[:mid])).otherwise(F.lit(mid + 1) + _rank(value, cuts[mid + 1 :]))
-
-
 def read_store(spark: SparkSession, out: str) -> DataFrame:
     """(doc_id, shard, offset, frame_bytes, shard_start, n_tokens, ids_crc32) of every document, decompressed from the shards."""
     dictionary = bytes(spark.read.parquet(f"{out}/dictionary").first()[0])
