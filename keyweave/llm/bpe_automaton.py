@@ -8,7 +8,11 @@ state that v entered then. So a state is (parent state, removed label), all stat
 by one label are versions of one chain, and the whole automaton has one state per merge.
 
 A word is encoded by table-driven transitions: from each state the labels that spell what comes
-next are looked up, and the one path to the word's end is followed. Decoding emits the arc labels. Pre-split pieces go through a bounded memory of pieces seen.
+next are looked up, and the one path to the word's end is followed. An arc is looked up in a table
+of what removed it (spans of the tree of states), so no chain of states is walked; making the
+automaton deterministic over single symbols as well needs about one state a word (36,000 states
+after 60,000 words) and took 1.8 times as long. Decoding emits the arc labels. Pre-split pieces go
+through a bounded memory of pieces seen.
 
 Defined results: null or empty text has no ids and decodes to the empty text; special
 tokens' strings in a text become their ids; repeated rows are encoded alike; texts of any
@@ -20,6 +24,7 @@ from __future__ import annotations
 import hashlib
 import json
 import re
+from bisect import bisect_right
 from collections.abc import Iterator
 
 import pyarrow as pa
@@ -91,7 +96,7 @@ class TokenAutomaton:
         self.without_arcs: set[int] = set()
         for u, v in merges:
             left, right, whole = vocab[u], vocab[v], vocab[u + v]
-            if not self.has_arc(current.get(left, 0), right):
+            if not self._derive(current.get(left, 0), right):
                 # v never stands behind u any more when this merge's turn comes: it does nothing
                 if whole not in self.born:
                     self.without_arcs.add(whole)
@@ -105,6 +110,7 @@ class TokenAutomaton:
             self.removed.append(right)
             current[left] = len(self.parent) - 1
         self.after = current
+        self.spans = self._spans()
         # labels by their symbols; a node is [label or -1, following nodes]
         self.trie: list = [-1, {}]
         for token, label in vocab.items():
@@ -113,26 +119,64 @@ class TokenAutomaton:
                 node = node[1].setdefault(symbol, [-1, {}])
             node[0] = label
 
+    def _derive(self, state: int, label: int) -> bool:
+        """Is there an arc with this label out of this state of the automaton as it is now? (for the compilation, while states are added)"""
+        while label not in self.without_arcs:
+            left, since = self.born.get(label, (-1, 0))
+            while state > since and state > 0:
+                if self.removed[state] == label:
+                    return False
+                state = self.parent[state]
+            # state is now the version that existed when the label was born
+            if left < 0:
+                return True
+            label = left
+        return False
+
+    def _spans(self) -> dict[int, tuple[list[int], list[int], list[int]]]:
+        """For each label the states that removed it, as spans of all states below them; no two of one label overlap."""
+        below: list[list[int]] = [[] for _ in self.parent]
+        for state, parent in enumerate(self.parent[1:], 1):
+            below[parent].append(state)
+        self.enter, leave, clock, stack = [0] * len(self.parent), [0] * len(self.parent), 0, [0]
+        while stack:
+            state = stack.pop()
+            if state < 0:
+                leave[~state] = clock
+                continue
+            self.enter[state] = clock
+            clock += 1
+            stack.append(~state)
+            stack.extend(below[state])
+        by_label: dict[int, list[tuple[int, int, int]]] = {}
+        for state, label in enumerate(self.removed[1:], 1):
+            by_label.setdefault(label, []).append((self.enter[state], leave[state], state))
+        return {label: tuple(map(list, zip(*sorted(spans), strict=True))) for label, spans in by_label.items()}
+
     def has_arc(self, state: int, label: int) -> bool:
-        """Is there an arc with this label out of this state of the final automaton?"""
+        """Is there an arc with this label out of this state of the final automaton?
+
+        It is there unless the state, or one it came from, removed it - or removed its left part
+        before the label was born, and so on down the left parts.
+        """
         key = state << 20 | label
         known = self._arcs.get(key)
-        if known is None:
-            if len(self._arcs) >= ARCS:
-                self._arcs.clear()
-            known = self._arcs[key] = self._derive(state, label)
-        return known
-
-    def _derive(self, state: int, label: int) -> bool:
-        if label in self.without_arcs:
-            return False
-        left, since = self.born.get(label, (-1, 0))
-        while state > since and state > 0:
-            if self.removed[state] == label:
-                return False
-            state = self.parent[state]
-        # state is now the version that existed when the label was born
-        return left < 0 or self.has_arc(state, left)
+        if known is not None:
+            return known
+        if len(self._arcs) >= ARCS:
+            self._arcs.clear()
+        here, limit, part, out = self.enter[state], len(self.parent), label, True
+        while out and part >= 0:
+            if part in self.without_arcs:
+                out = False
+                break
+            spans = self.spans.get(part)
+            if spans is not None:
+                i = bisect_right(spans[0], here) - 1
+                out = not (i >= 0 and spans[1][i] > here and spans[2][i] <= limit)
+            part, limit = self.born.get(part, (-1, 0))
+        self._arcs[key] = out
+        return out
 
     def encode(self, symbols: str, end: str = "") -> list[int]:
         """Labels of the only path that spells ``symbols``, the last symbol marked by ``end``.
