@@ -9,8 +9,9 @@
    first in one global order, rare ones first, since sets over the threshold must share some of
    them. Each set, as a query, meets the blocks of other groups with which it shares enough such
    tokens at places that still allow the needed overlap.
-4. For each query and block left the overlap with the block's whole token union is counted; only
-   a block whose bound qualifies is opened, and its members are verified exactly.
+4. Every block that is met is stored with its whole token union. A query goes to the union first;
+   only where their overlap allows a link is the block opened: its members are read, sent to the
+   query and verified exactly.
 
 Tokens that only one group has are dropped before the matrix is joined, so a large group of
 near copies meets itself nowhere. The order comes from counts in a table of fixed size
@@ -41,6 +42,8 @@ CELL_BITS = 18
 BLOCK, SIGNATURE_BINS, SIGNATURE_SHARE = 32, 32, 0.7
 #: First tokens that a query and a block must share at least, where the threshold lets one ask for so many.
 SHARED_FIRST = 3
+#: Sets that meet one copy of a leader.
+LEADER_SHARE = 500
 #: Bytes of sets that go out in one batch.
 SET_BYTES = 4 << 20
 NO_ID = 2**63 - 1
@@ -198,15 +201,8 @@ def _sets(rows: DataFrame, wanted: DataFrame, k: int) -> DataFrame:
 
 
 def verify(query: np.ndarray, members: list[tuple[int, np.ndarray]], num: int, den: int) -> list[int]:
-    """Members over the threshold with the query; the block is opened only if its token union allows one."""
-    n = len(query)
-    if len(members) > 1:
-        union = np.unique(np.concatenate([m for _, m in members]))
-        at = np.minimum(np.searchsorted(union, query), len(union) - 1)
-        smallest = max(min(len(m) for _, m in members), _ceil(num * n, den))
-        if int((union[at] == query).sum()) < _ceil(num * (n + smallest), num + den):
-            return []
-    out = []
+    """Members over the threshold with the query."""
+    n, out = len(query), []
     for member, tokens in members:
         low, high = (query, tokens) if n <= len(tokens) else (tokens, query)
         if den * len(low) < num * len(high):
@@ -218,18 +214,15 @@ def verify(query: np.ndarray, members: list[tuple[int, np.ndarray]], num: int, d
     return out
 
 
-def _links(rows: DataFrame, pairs: DataFrame, blocks: DataFrame | None, k: int, num: int, den: int) -> DataFrame:
-    """(a, b): verified links by id between queries and members, from pairs(q, block) and blocks(block, h); no blocks: a block is one set's h.
+def qualifies(query: np.ndarray, union: np.ndarray, smallest: int, num: int, den: int) -> bool:
+    """May a set of a group with this token union, none smaller than ``smallest``, reach the threshold with the query?"""
+    n = len(query)
+    at = np.minimum(np.searchsorted(union, query), len(union) - 1)
+    return int((union[at] == query).sum()) >= _ceil(num * (n + max(smallest, _ceil(num * n, den))), num + den)
 
-    Sets are made anew from the texts that are needed, so none is stored; a set moves to its pairs and then to its blocks.
-    """
-    one = F.struct("id", "tokens")
-    if blocks is None:
-        payload = _sets(rows, pairs.select("block").distinct(), k).select(F.col("h").alias("block"), F.array(one).alias("members"))
-    else:
-        payload = _sets(rows, blocks.select("h").distinct(), k).join(blocks, "h").groupBy("block").agg(F.collect_list(one).alias("members"))
-    queries = _sets(rows, pairs.select("q").distinct(), k).withColumnsRenamed({"h": "q", "id": "q_id", "tokens": "q_tokens"})
-    opened = pairs.join(queries, "q").join(payload, "block").select("q_id", "q_tokens", "members")
+
+def _verified(opened: DataFrame, num: int, den: int) -> DataFrame:
+    """(a, b): links by id from opened(q_id, q_tokens, members)."""
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for b in batches:
@@ -241,7 +234,54 @@ def _links(rows: DataFrame, pairs: DataFrame, blocks: DataFrame | None, k: int,
                     out[1].append(hit)
             yield pa.RecordBatch.from_arrays([pa.array(o, pa.int64()) for o in out], names=["a", "b"])
 
-    return map_arrow(opened, run, "a long, b long")
+    return map_arrow(opened.select("q_id", "q_tokens", "members"), run, "a long, b long")
+
+
+def _queries(rows: DataFrame, pairs: DataFrame, k: int) -> DataFrame:
+    return _sets(rows, pairs.select("q").distinct(), k).withColumnsRenamed({"h": "q", "id": "q_id", "tokens": "q_tokens"})
+
+
+def _leader_links(rows: DataFrame, pairs: DataFrame, k: int, num: int, den: int) -> DataFrame:
+    """Verified links of pairs(q, block) in which a block is the one set of a leader.
+
+    A leader of very many sets is repeated for every LEADER_SHARE of them, so no task has all of a hot group.
+    """
+    hot = pairs.groupBy("block").agg(F.ceil(F.count("*") / LEADER_SHARE).cast("int").alias("shares")).where("shares > 1")
+    leaders = _sets(rows, pairs.select("block").distinct(), k).select(F.col("h").alias("block"), F.array(F.struct("id", "tokens")).alias("members"))
+    shares = F.coalesce("shares", F.lit(1))
+    leaders = leaders.join(hot, "block", "left").select("block", F.explode(F.sequence(F.lit(0), shares - 1)).alias("share"), "members")
+    placed = pairs.join(hot, "block", "left").select("q", "block", F.pmod(F.xxhash64("q"), shares).cast("int").alias("share"))
+    return _verified(placed.join(_queries(rows, pairs, k), "q").join(leaders, ["block", "share"]), num, den)
+
+
+def _group_links(rows: DataFrame, pairs: DataFrame, blocks: DataFrame, k: int, num: int, den: int) -> DataFrame:
+    """Verified links of pairs(q, block) of different groups, from blocks(block, h).
+
+    Every block is stored with its token union. A query first meets the union alone; only where
+    its overlap with it allows a link is the block opened, and its members travel.
+    """
+    sets = _sets(rows, blocks.select("h").distinct(), k).join(blocks, "h").groupBy("block").agg(F.collect_list(F.struct("id", "tokens")).alias("members"))
+
+    def united(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        for b in batches:
+            unions, smallest = [], []
+            for members in b.column(1):
+                some = [np.frombuffer(m["tokens"].as_buffer(), np.uint64) for m in members.values]
+                unions.append(np.unique(np.concatenate(some)).tobytes())
+                smallest.append(min(map(len, some)))
+            yield pa.RecordBatch.from_arrays([b.column(0), pa.array(smallest, pa.int32()), pa.array(unions, pa.binary()), b.column(1)], names=["block", "smallest", "tokens", "members"])
+
+    groups = written(map_arrow(sets, united, "block long, smallest int, tokens binary, members array<struct<id:bigint,tokens:binary>>"), "token-groups")
+    met = pairs.join(_queries(rows, pairs, k), "q").join(groups.select("block", "smallest", "tokens"), "block").select("block", "q_id", "q_tokens", "smallest", "tokens")
+
+    def bounded(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        for b in batches:
+            tokens = ((np.frombuffer(x.as_buffer(), np.uint64) for x in b.column(c)) for c in (2, 4))
+            ok = pa.array([qualifies(q, u, n, num, den) for q, u, n in zip(*tokens, b.column(3).to_pylist(), strict=True)], pa.bool_())
+            yield pa.RecordBatch.from_arrays([b.column(c).filter(ok) for c in range(3)], names=["block", "q_id", "q_tokens"])
+
+    open_ = map_arrow(met, bounded, "block long, q_id long, q_tokens binary")
+    return _verified(open_.join(groups.select("block", "members"), "block"), num, den)
 
 
 def _candidates(profiles: DataFrame, groups: DataFrame, num: int, den: int, shared: int) -> tuple[DataFrame, DataFrame]:
@@ -299,7 +339,7 @@ def _near_duplicates(rows: DataFrame, k: int, num: int, den: int) -> DataFrame:
 
     leaders = written(_leader_pairs(profiles, num, den), "leader-pairs")
     with small_batches(spark):
-        near = written(_links(rows, leaders, None, k, num, den), "leader-links")
+        near = written(_leader_links(rows, leaders, k, num, den), "leader-links")
     release(spark)
     groups = written(components(near), "groups")
     pairs, members = _candidates(profiles, groups, num, den, shared)
@@ -307,7 +347,7 @@ def _near_duplicates(rows: DataFrame, k: int, num: int, den: int) -> DataFrame:
     members = written(members.join(pairs.select("block").distinct(), "block", "left_semi"), "block-members")
     release(spark)
     with small_batches(spark):
-        links = written(_links(rows, pairs, members, k, num, den), "cross-links")
+        links = written(_group_links(rows, pairs, members, k, num, den), "cross-links")
     release(spark)
     # an id with several texts ties their representatives together
     owned = digests.where((F.col("n") > 0) & (F.col("id") != NO_ID))
