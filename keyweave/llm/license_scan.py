@@ -4,7 +4,8 @@ All rolling word bigrams of all texts are hashed and joined to the template posi
 table of fixed size). A hit votes for the diagonal text position minus template position;
 neighbouring diagonals of one template are merged, and a merged span is verified: a phrase
 needs its whole run on one diagonal, a notice needs a share of its positions within a span
-of about its own length.
+of about its own length. Words themselves are compared wherever hashes meet, so what is counted
+are equal word pairs, not equal hashes.
 
 Defined results: null or empty text has no word, no label and score 0; places may overlap;
 every repeated row gets the same result; null ids are kept; further columns are ignored.
@@ -42,23 +43,29 @@ def words_of_license(text: Column) -> Column:
     return F.array_remove(F.split(lowered, NON_WORD), "")
 
 
-def bigrams(words: Column) -> Column:
-    return F.transform(F.slice(words, 1, F.greatest(F.size(words) - 1, F.lit(0))), lambda w, i: F.xxhash64(w, F.get(words, i + 1)))
+#: Template positions that may be broadcast; a larger table of a caller's is joined as any other.
+BROADCAST_POSITIONS = 100_000
+
+
+def _placed(words: Column) -> Column:
+    """The bigrams with the words they are made of."""
+    return F.transform(F.slice(words, 1, F.greatest(F.size(words) - 1, F.lit(0))), lambda w, i: F.struct(F.xxhash64(w, F.get(words, i + 1)).alias("gram"), w.alias("one"), F.get(words, i + 1).alias("two")))
 
 
 def template_positions(spark: SparkSession, phrases=PHRASES, notices=NOTICES) -> DataFrame:
-    """(tid, label, phrase, n_grams, tpos, gram); its size is that of the parameters."""
+    """(tid, label, phrase, n_grams, tpos, gram, one, two); its size is that of the parameters."""
     rows = [(i, label, True, text) for i, (text, label) in enumerate(phrases)] + [(len(phrases) + i, label, False, text) for i, (label, text) in enumerate(notices)]
     t = spark.createDataFrame(rows, "tid int, label string, phrase boolean, body string").withColumn("w", words_of_license(F.col("body")))
-    return t.select("tid", "label", "phrase", (F.size("w") - 1).alias("n_grams"), F.posexplode(bigrams(F.col("w"))).alias("tpos", "gram"))
+    return t.select("tid", "label", "phrase", (F.size("w") - 1).alias("n_grams"), F.posexplode(_placed(F.col("w"))).alias("tpos", "g")).select("tid", "label", "phrase", "n_grams", "tpos", "g.*")
 
 
 def find_licenses(docs: DataFrame, doc_id: str = "doc_id", text: str = "text", templates: DataFrame | None = None) -> DataFrame:
     """Verified spans: one row per distinct text row, template and span (doc id, text hash, label, first and last word, share)."""
     templates = template_positions(docs.sparkSession) if templates is None else templates
     keyed = docs.select(F.col(doc_id).alias("doc_id"), F.xxhash64(text_of(text)).alias("_text"), words_of_license(text_of(text)).alias("_w"))
-    grams = keyed.select("doc_id", "_text", F.posexplode(bigrams(F.col("_w"))).alias("pos", "gram"))
-    hits = grams.join(F.broadcast(templates), "gram")
+    grams = keyed.select("doc_id", "_text", F.posexplode(_placed(F.col("_w"))).alias("pos", "g")).select("doc_id", "_text", "pos", "g.*")
+    few = templates.limit(BROADCAST_POSITIONS + 1).count() <= BROADCAST_POSITIONS
+    hits = grams.join(F.broadcast(templates) if few else templates, ["gram", "one", "two"]).drop("one", "two")
     votes = (
         hits.groupBy("doc_id", "_text", "tid", "label", "phrase", "n_grams", (F.col("pos") - F.col("tpos")).alias("diagonal"))
         .agg(F.collect_set("tpos").alias("tposs"))
