@@ -15,8 +15,8 @@ two q-grams. Passages with inserted or missing bytes are found for certain by wh
 Items come to the workers in blocks of bounded size, one pass over the texts for each block.
 
 Defined results: null and empty texts and items match nothing; items without an id are reported
-with a null item_id, each text once, unless the same text also has an id; items shorter than q bytes are
-left out (no q-gram can speak for them); ASCII case does not count; repeated rows are each
+with a null item_id, each text once, unless the same text also has an id; items shorter than q bytes
+(no q-gram can speak for them) match texts that are them, white space around aside; ASCII case does not count; repeated rows are each
 reported; a text that holds an item several times gets one row for it, spanning its regions.
 """
 
@@ -106,10 +106,13 @@ class Index:
         self.bodies: list[tuple[int, bytes, list[int]]] = []
         values, seg, pos, own = [], [], [], []
         whose: list[int] = []
+        self.short: dict[bytes, list] = {}
         for j, (item, text) in enumerate(items):
             if item is None:
                 item = None, j  # no id, so a key of its own
             body = _LOWER[np.frombuffer(text.encode(), np.uint8)].tobytes()
+            if 0 < len(body) < Q and body.strip():
+                self.short.setdefault(body.strip(), []).append(item)
             mine: list[int] = []
             covered = 0  # grams before it belong to an earlier segment of the item
             for at, piece in cut(body):
@@ -230,6 +233,10 @@ class Index:
                 continue
             end = low + got[1]
             start = max(low, end - len(piece))
+            if got[0]:
+                # with bytes missing or added the region begins elsewhere: the same alignment read backwards ends there
+                back = align(piece[::-1], region[: got[1]][::-1], got[0])
+                start = end - back[1] if back else start
             f = found.setdefault((row, item), [start, end, got[0], set()])
             f[0], f[1], f[2] = min(f[0], start), max(f[1], end), min(f[2], got[0])
             f[3].add(s)
@@ -239,6 +246,12 @@ class Index:
             f = found.setdefault((row, item), [low, high, edits, set()])
             f[0], f[1], f[2] = min(f[0], low), max(f[1], high), min(f[2], edits)
             f[3].update(s for s in mine if self.segments[s][1] < high - d and self.segments[s][1] + len(self.segments[s][2]) > low - d)
+        for row in range(len(offsets) - 1) if self.short else ():
+            low, high = int(offsets[row]), int(offsets[row + 1])
+            text = lowered[low:high].tobytes()
+            for item in self.short.get(text.strip(), ()):
+                at = low + len(text) - len(text.lstrip())
+                found.setdefault((row, item), [at, at + len(text.strip()), 0, set()])
         return found
 
 
@@ -285,7 +298,9 @@ def find_contamination(docs: DataFrame, benchmark: DataFrame, doc_id: str = "doc
 
 def clean(docs: DataFrame, benchmark: DataFrame) -> DataFrame:
     """``docs`` without rows whose own text holds parts of benchmark items, whatever other rows of their id hold."""
-    left = docs
+    left, body = docs, "_body"
+    while body in docs.columns:
+        body += "_"
     for items in blocks(benchmark):
 
         def run(batches: Iterator[pa.RecordBatch], items=items) -> Iterator[pa.RecordBatch]:
@@ -297,5 +312,5 @@ def clean(docs: DataFrame, benchmark: DataFrame) -> DataFrame:
                         keep[first + row] = False
                 yield b.filter(pa.array(keep)).select(b.schema.names[:-1])
 
-        left = map_arrow(left.withColumn("_body", text_of("text")), run, docs.schema)
+        left = map_arrow(left.withColumn(body, text_of("text")), run, docs.schema)
     return left

@@ -60,3 +60,17 @@ def test_items_without_id(spark):
     got = sorted((r["doc_id"], r["item_id"]) for r in decontaminate.find_contamination(docs, bench).collect())
     assert got == [(10, None), (11, 1), (13, None), (14, None), (14, None)]
     assert [r["doc_id"] for r in decontaminate.clean(docs, bench).collect()] == [12]
+
+
+def test_short_items_and_exact_starts(spark):
+    """Items under eight bytes match texts that are them; a region with bytes missing or added begins where its copy does."""
+    bench = spark.createDataFrame([(1, "Yes"), (2, " no "), (3, "")], "item_id long, text string")
+    docs = spark.createDataFrame([(1, "yes"), (2, "\n YES "), (3, "yes, but"), (4, "No"), (5, ""), (6, None)], "doc_id long, text string")
+    got = {(r["doc_id"], r["item_id"], r["start"], r["end"]) for r in decontaminate.find_contamination(docs, bench).collect()}
+    assert got == {(1, 1, 0, 3), (2, 1, 2, 5), (4, 2, 0, 2)}
+    assert {r["doc_id"] for r in decontaminate.clean(docs.withColumn("_body", docs["text"]), bench).collect()} == {3, 5, 6}
+    item = "the quick brown fox jumps over a lazy dog beside the quiet river bank at noon"
+    for cut_at, head in ((10, "zzz "), (30, "y" * 17 + " ")):
+        text = head + item[:cut_at] + item[cut_at + 3 :] + " and then some"
+        rows = decontaminate.find_contamination(spark.createDataFrame([(9, text)], "doc_id long, text string"), spark.createDataFrame([(5, item)], "item_id long, text string")).collect()
+        assert [(r["start"], r["end"]) for r in rows] == [(len(head), len(head) + len(item) - 3)]
