@@ -2,6 +2,15 @@
 
 Every stage sees all rows its predecessor kept. The first four return the columns of
 ``documents``; the last returns each document's ids digest beside its doc_id.
+
+Defined results: a null or empty text has no words and fails the quality rules, so it goes in the
+first stage; rows without a doc_id are judged each by its own text, are nobody's duplicate to be
+dropped, and go through; rows that repeat an id with one text stay or go together, and of an id
+with several texts all stay unless a smaller id is linked with one of them; further columns are
+carried along, but for the names ``_stat``, ``_kept``, ``_base``, ``_spans`` and ``_changed``, which
+stages use; an empty table, or
+empty ``labels`` or ``benchmark``, gives an empty or unfiltered table. A stage's table is deleted
+once the next one is written.
 """
 
 from __future__ import annotations
@@ -47,14 +56,18 @@ def tokens(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
 
 STAGES = [("quality rules", quality), ("near duplicates", near_duplicates), ("benchmark leaks", benchmark_leaks), ("secrets", secrets), ("token ids", tokens)]
 
-#: SQL can express neither the learned rules nor the tokenizer; tests/llm holds the stages against brute force.
+#: SQL can express neither the learned rules nor the tokenizer; tests/llm/test_pipeline_brute.py holds every stage against plain Python.
 ORACLE_SQL = None
 
 
 def run(spark: SparkSession, sf_dir: str) -> DataFrame:
-    docs = table(spark, sf_dir, "documents")
+    docs, before = table(spark, sf_dir, "documents"), None
     for _, stage in STAGES:
         path = shared_dir(spark, "pipeline")
         stage(spark, docs, sf_dir).write.parquet(path)
         docs = spark.read.parquet(path)
+        if before:
+            old = spark._jvm.org.apache.hadoop.fs.Path(before)
+            old.getFileSystem(spark._jsc.hadoopConfiguration()).delete(old, True)
+        before = path
     return docs
