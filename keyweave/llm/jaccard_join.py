@@ -42,8 +42,6 @@ CELL_BITS = 18
 BLOCK, SIGNATURE_BINS, SIGNATURE_SHARE = 32, 32, 0.7
 #: First tokens that a query and a block must share at least, where the threshold lets one ask for so many.
 SHARED_FIRST = 3
-#: Sets that meet one copy of a leader.
-LEADER_SHARE = 500
 #: Bytes of sets that go out in one batch.
 SET_BYTES = 4 << 20
 NO_ID = 2**63 - 1
@@ -242,16 +240,9 @@ def _queries(rows: DataFrame, pairs: DataFrame, k: int) -> DataFrame:
 
 
 def _leader_links(rows: DataFrame, pairs: DataFrame, k: int, num: int, den: int) -> DataFrame:
-    """Verified links of pairs(q, block) in which a block is the one set of a leader.
-
-    A leader of very many sets is repeated for every LEADER_SHARE of them, so no task has all of a hot group.
-    """
-    hot = pairs.groupBy("block").agg(F.ceil(F.count("*") / LEADER_SHARE).cast("int").alias("shares")).where("shares > 1")
+    """Verified links of pairs(q, block) in which a block is the one set of a leader."""
     leaders = _sets(rows, pairs.select("block").distinct(), k).select(F.col("h").alias("block"), F.array(F.struct("id", "tokens")).alias("members"))
-    shares = F.coalesce("shares", F.lit(1))
-    leaders = leaders.join(hot, "block", "left").select("block", F.explode(F.sequence(F.lit(0), shares - 1)).alias("share"), "members")
-    placed = pairs.join(hot, "block", "left").select("q", "block", F.pmod(F.xxhash64("q"), shares).cast("int").alias("share"))
-    return _verified(placed.join(_queries(rows, pairs, k), "q").join(leaders, ["block", "share"]), num, den)
+    return _verified(pairs.join(_queries(rows, pairs, k), "q").join(leaders, "block"), num, den)
 
 
 def _group_links(rows: DataFrame, pairs: DataFrame, blocks: DataFrame, k: int, num: int, den: int) -> DataFrame:
@@ -272,6 +263,8 @@ def _group_links(rows: DataFrame, pairs: DataFrame, blocks: DataFrame, k: int, n
             yield pa.RecordBatch.from_arrays([b.column(0), pa.array(smallest, pa.int32()), pa.array(unions, pa.binary()), b.column(1)], names=["block", "smallest", "tokens", "members"])
 
     groups = written(map_arrow(sets, united, "block long, smallest int, tokens binary, members array<struct<id:bigint,tokens:binary>>"), "token-groups")
+    del sets
+    release(rows.sparkSession)
     met = pairs.join(_queries(rows, pairs, k), "q").join(groups.select("block", "smallest", "tokens"), "block").select("block", "q_id", "q_tokens", "smallest", "tokens")
 
     def bounded(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
