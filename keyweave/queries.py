@@ -520,9 +520,11 @@ plain("frequency_ranks", f"SELECT token, df, rank() OVER (ORDER BY df DESC) AS r
     lambda s, d: QUERIES["token_index_top"](s, d).select("token", "df", F.rank().over(W.orderBy(F.desc("df"))).cast("long").alias("rank"), F.dense_rank().over(W.orderBy(F.desc("df"))).cast("long").alias("dense"), F.ntile(5).over(W.orderBy(F.desc("df"), "token")).cast("long").alias("fifth"))
 )
 plain("answers_neighbours", _ANSWERS + " SELECT answer, lag(answer) OVER w AS before, lead(answer) OVER w AS after, count(*) OVER (PARTITION BY size ORDER BY answer ROWS UNBOUNDED PRECEDING) AS so_far FROM answers WINDOW w AS (PARTITION BY size ORDER BY answer)")(
-    lambda s, d: _found(s, d).select("answer", F.lag("answer").over(_BY_SIZE).alias("before"), F.lead("answer").over(_BY_SIZE).alias("after"), F.count("*").over(_BY_SIZE.rowsBetween(W.unboundedPreceding, 0)).alias("so_far"))
+    lambda s, d: _found(s, d).select("answer", F.lag("answer").over(_by_size()).alias("before"), F.lead("answer").over(_by_size()).alias("after"), F.count("*").over(_by_size().rowsBetween(W.unboundedPreceding, 0)).alias("so_far"))
 )
-_BY_SIZE = W.partitionBy("size").orderBy("answer")
+def _by_size():
+    return W.partitionBy("size").orderBy("answer")
+
 plain("answers_first_of_size", _ANSWERS + " SELECT size, answer FROM answers QUALIFY row_number() OVER (PARTITION BY size ORDER BY answer) <= 3")(
     lambda s, d: A.top_k_per_network(_found(s, d).withColumn("network_id", F.col("size")), 3).select("size", "answer")
 )
