@@ -10,7 +10,7 @@ from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
 from keyweave.llm import _vector as V
-from keyweave.llm._shared import map_arrow, written
+from keyweave.llm._shared import discard, map_arrow, written
 
 #: Bits of a membership table at most (32 MB).
 TABLE_BITS = 1 << 28
@@ -20,10 +20,10 @@ def components(edges: DataFrame) -> DataFrame:
     """(node, component) of all nodes of edges(a, b): the least node reachable.
 
     Alternating large-star and small-star rounds until the edges stay as they are; each round
-    is written, so lineage stays short. Hubs cost one pre-aggregated minimum and one join.
+    is written, so lineage stays short, and the one before deleted. Hubs cost one pre-aggregated minimum and one join.
     """
     e = edges.select(F.greatest("a", "b").alias("u"), F.least("a", "b").alias("v")).where("u <> v").distinct()
-    mark = None
+    mark = before = None
     while True:
         both = e.select("u", "v").unionByName(e.select(F.col("v").alias("u"), F.col("u").alias("v")))
         least = both.groupBy("u").agg(F.least(F.min("v"), F.col("u")).alias("m"))
@@ -31,6 +31,9 @@ def components(edges: DataFrame) -> DataFrame:
         small_least = large.groupBy("u").agg(F.min("v").alias("m"))
         small = large.join(small_least, "u").select(F.when(F.col("v") == F.col("m"), F.col("u")).otherwise(F.col("v")).alias("u"), F.col("m").alias("v"))
         e = written(small.where("u <> v").distinct(), "star-edges")
+        if before is not None:
+            discard(before)
+        before = e
         now = e.agg(F.count("*"), F.sum(F.xxhash64("u", "v").cast("decimal(38,0)"))).first()
         if now == mark or now[0] == 0:
             break

@@ -35,7 +35,7 @@ from pyspark.sql import functions as F
 
 from keyweave.llm import _vector as V
 from keyweave.llm._graph import bit_table, components, known
-from keyweave.llm._shared import map_arrow, release, small_batches, text_of, written
+from keyweave.llm._shared import discard, map_arrow, release, small_batches, text_of, written
 
 CELL_BITS = 18
 #: Members of a block, leaders of an extreme hash, signature bins, and the share of equal bins worth a verification.
@@ -274,11 +274,13 @@ def _group_links(rows: DataFrame, pairs: DataFrame, blocks: DataFrame, k: int, n
             yield pa.RecordBatch.from_arrays([b.column(c).filter(ok) for c in range(3)], names=["block", "q_id", "q_tokens"])
 
     open_ = map_arrow(met, bounded, "block long, q_id long, q_tokens binary")
-    return _verified(open_.join(groups.select("block", "members"), "block"), num, den)
+    links = written(_verified(open_.join(groups.select("block", "members"), "block"), num, den), "cross-links")
+    discard(groups)
+    return links
 
 
 def _candidates(profiles: DataFrame, groups: DataFrame, num: int, den: int, shared: int) -> tuple[DataFrame, DataFrame]:
-    """(q, block) pairs of different groups worth opening, and the blocks' members.
+    """(q, block) pairs of different groups worth opening, and the stored table of the blocks' members.
 
     Of the tokens two sets share, in the global order, the j-th leaves at least need - j more in
     either set; so the first ``shared`` of them stand within need - shared + 1 of the ends.
@@ -304,7 +306,7 @@ def _candidates(profiles: DataFrame, groups: DataFrame, num: int, den: int, shar
     need = F.ceil((F.col("qn") + smallest) * num / F.lit(num + den))
     fits: Column = (F.col("qg") < F.col("gid")) & (F.col("max_n") * den >= F.col("qn") * num) & (F.col("qn") * den >= F.col("min_n") * num)
     pairs = q.join(matrix, "token").where(fits & (F.col("left") > need - shared) & (F.col("rest") > need - shared)).groupBy("q", "block").count().where(F.col("count") >= shared).select("q", "block")
-    return pairs, member.select("block", "h")
+    return pairs, member
 
 
 def near_duplicates(docs: DataFrame, doc_id: str = "doc_id", text: str = "text", k: int = 3, num: int = 90, den: int = 100) -> DataFrame:
@@ -335,12 +337,16 @@ def _near_duplicates(rows: DataFrame, k: int, num: int, den: int) -> DataFrame:
         near = written(_leader_links(rows, leaders, k, num, den), "leader-links")
     release(spark)
     groups = written(components(near), "groups")
-    pairs, members = _candidates(profiles, groups, num, den, shared)
+    pairs, held = _candidates(profiles, groups, num, den, shared)
+    discard(profiles, leaders, groups)
+    release(spark)
     pairs = written(pairs, "candidates")
-    members = written(members.join(pairs.select("block").distinct(), "block", "left_semi"), "block-members")
+    members = written(held.select("block", "h").join(pairs.select("block").distinct(), "block", "left_semi"), "block-members")
+    discard(held)
     release(spark)
     with small_batches(spark):
-        links = written(_group_links(rows, pairs, members, k, num, den), "cross-links")
+        links = _group_links(rows, pairs, members, k, num, den)
+    discard(pairs, members)
     release(spark)
     # an id with several texts ties their representatives together
     owned = digests.where((F.col("n") > 0) & (F.col("id") != NO_ID))
