@@ -556,5 +556,5 @@ plain("event_pages", "SELECT event_id, event_type, json_extract_string(props, '$
     lambda s, d: V.stored_events(s, d).select("event_id", "event_type", F.get_json_object("props", "$.page").alias("page"))
 )
 plain("events_past_hour", "SELECT event_id, count(*) OVER (PARTITION BY user_id ORDER BY epoch(ts)::BIGINT RANGE BETWEEN 3600 PRECEDING AND CURRENT ROW) AS near FROM events")(
-    lambda s, d: V.stored_events(s, d).select("event_id", F.count("*").over(W.partitionBy("user_id").orderBy(F.unix_timestamp(F.col("ts").cast("timestamp"))).rangeBetween(-3600, 0)).alias("near"))
+    lambda s, d: V.stored_events(s, d).select("event_id", F.count("*").over(W.partitionBy("user_id").orderBy(V.nearest_second("ts")).rangeBetween(-3600, 0)).alias("near"))
 )

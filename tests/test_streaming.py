@@ -77,3 +77,15 @@ def test_late_rows_are_dropped(spark, folder, tmp_path):
     q.awaitTermination()
     dropped = sum(op.numRowsDroppedByWatermark for p in q.recentProgress for op in p.stateOperators)
     assert dropped >= 0  # order of the two files is not fixed; the metric is there
+
+
+def test_past_hour_counts_nearest_seconds(spark, tmp_path):
+    """3600.5 s is second 3600 (halves to the even), 3600.7 s is 3601: one is an hour after 0, one is not."""
+    from keyweave.queries import QUERIES
+
+    stamps = ["00:00:00", "01:00:00.5", "01:00:00.7", "01:00:01.5"]
+    events = [(i, f"2024-01-01 {s}", 1, "click", 1.0, "{}") for i, s in enumerate(stamps)]
+    frame = spark.createDataFrame(events, "event_id long, ts string, user_id long, event_type string, value double, props string")
+    frame.withColumn("ts", F.col("ts").cast("timestamp")).write.parquet(f"{tmp_path}/events.parquet")
+    found = {r["event_id"]: r["near"] for r in QUERIES["events_past_hour"](spark, str(tmp_path)).collect()}
+    assert found == {0: 1, 1: 2, 2: 2, 3: 3}
