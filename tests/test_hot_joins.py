@@ -1,7 +1,10 @@
-"""Plans that are run keep clear of products in hubs."""
+"""Plans that are run keep clear of products in hubs, and a hot key is no single task's work."""
+
+from dataclasses import replace
 
 from keyweave.functions.text import KeywordQuery
 from keyweave.operators import evaluate as E
+from keyweave.operators import oprows as P
 from keyweave.plans.cost import Statistics, expression_size
 from keyweave.plans.networks import generate_networks
 from keyweave.plans.schema_graph import GRAPHS
@@ -19,3 +22,38 @@ def test_no_product_before_the_answers():
     inner = set(dag.nodes) - set(dag.roots.values())
     assert max(size(dag.nodes[i].expression) for i in inner) <= n
     assert {n: dag.nodes[r].expression.key for n, r in dag.roots.items()} == {i: x.key for i, x in enumerate(networks)}
+
+
+def test_shares_make_the_same_tuples(spark, sf):
+    """Joins dealt over shares, whichever input is copied and also of a split operator, make each tuple once."""
+    ctx = E.prepare(spark, sf, "documents", ("erre", "eran"), 5)
+    dag = ctx.plan()
+    _, store, copies = E._bottom_up(ctx, dag, "shares")
+    joins = [n for n in dag.nodes.values() if n.is_join]
+    steps = [P.Step(copies[n.id], n, copies[n.left], copies[n.right]) for n in joins]
+    tuples = store.tuples({c for s in steps for c in (s.left, s.right)})
+
+    def rows(some):
+        return sorted(map(str, P.joined(spark, dag, ctx.graph, some, tuples).collect()))
+
+    want = rows(steps)
+    assert len(want) > 10
+    for copied in (0, 1):
+        assert rows([replace(s, shares=3 + i % 3, copied=copied) for i, s in enumerate(steps)]) == want
+    halves = [rows([replace(s, parts=2, part=p, side=s.op % 2, shares=4, copied=1) for s in steps]) for p in (0, 1)]
+    assert sorted(halves[0] + halves[1]) == want
+    ctx.close()
+
+
+def test_joins_that_grow_are_dealt(spark, sf):
+    ctx = E.prepare(spark, sf, "documents", ("erre", "eran"), 5)
+    dag = ctx.plan()
+    store, size = E._Store(ctx, dag, "dealt"), expression_size(ctx.stats, ctx.graph, 2)
+    grown = max((n for n in dag.nodes.values() if n.is_join), key=lambda n: size(n.expression))
+    few = min(size(dag.nodes[c].expression) for c in grown.children)
+    for factor in (1, 100):
+        store.size = lambda e, factor=factor: size(e) * (factor if e == grown.expression else 1)
+        step = store.dealt(P.Step(1, grown, 2, 3))
+        assert step.shares <= max(1, min(factor * size(grown.expression) / (4 * few), E.SHARES * store.tasks))
+    assert step.shares > 1
+    ctx.close()
