@@ -2,6 +2,7 @@
 
 from __future__ import annotations
 
+import ctypes
 import gc
 import os
 import tempfile
@@ -10,6 +11,7 @@ import weakref
 import zipfile
 from contextlib import contextmanager
 
+import pyarrow as pa
 from pyspark.sql import Column, DataFrame, SparkSession
 from pyspark.sql import functions as F
 
@@ -84,11 +86,34 @@ def words_of(text: Column) -> Column:
     return F.array_remove(F.split(text, SPACE), "")
 
 
+#: What a worker process keeps from one task to the next, by the name of what keeps it.
+kept: dict[str, object] = {}
+
+
+def drop_kept(keeps: str | None) -> None:
+    """Drop all that earlier tasks left in this worker, but for what this one uses."""
+    others = [name for name in kept if name != keeps]
+    for name in others:
+        del kept[name]
+    if others:
+        gc.collect()
+
+
+def trim() -> None:
+    """Give back freed memory: a worker that waits for its next task counts as its executor's, and the allocators hold on to what a task let go."""
+    pa.default_memory_pool().release_unused()
+    if hasattr(libc := ctypes.CDLL(None), "malloc_trim"):
+        libc.malloc_trim(0)
+
+
 _shipped: set[str] = set()
 
 
-def map_arrow(df: DataFrame, function, schema: str) -> DataFrame:
-    """``df.mapInArrow`` with this subpackage's modules sent to the executors first (once for each application)."""
+def map_arrow(df: DataFrame, function, schema: str, keeps: str | None = None) -> DataFrame:
+    """``df.mapInArrow`` with this subpackage's modules sent to the executors first (once for each application).
+
+    ``keeps`` names what the function leaves in ``kept`` for the worker's next task; tasks of other functions drop it.
+    """
     context = df.sparkSession.sparkContext
     if context.applicationId not in _shipped:
         here = os.path.dirname(os.path.abspath(__file__))
@@ -100,4 +125,12 @@ def map_arrow(df: DataFrame, function, schema: str) -> DataFrame:
                     z.write(os.path.join(here, name), f"keyweave/llm/{name}")
         context.addPyFile(path)
         _shipped.add(context.applicationId)
-    return df.mapInArrow(function, schema)
+
+    def run(batches):
+        drop_kept(keeps)
+        try:
+            yield from function(batches)
+        finally:
+            trim()
+
+    return df.mapInArrow(run, schema)

@@ -31,7 +31,7 @@ import pyarrow as pa
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from keyweave.llm._shared import map_arrow, text_of
+from keyweave.llm._shared import kept, map_arrow, text_of
 
 #: Pieces in each of the two generations that a worker remembers.
 MEMORY = 220_000
@@ -305,13 +305,15 @@ class WordCodec:
         self.automaton._arcs.clear()
 
 
-_codecs: dict[str, WordCodec] = {}
+KEPT = "word codecs"
 
 
 def codec(path: str) -> WordCodec:
-    if path not in _codecs:
-        _codecs[path] = WordCodec(path)
-    return _codecs[path]
+    """The codec of a file, which a worker keeps until a task of another kind comes."""
+    codecs = kept.setdefault(KEPT, {})
+    if path not in codecs:
+        codecs[path] = WordCodec(path)
+    return codecs[path]
 
 
 def encode_documents(docs: DataFrame, path: str, doc_id: str = "doc_id", text: str = "text") -> DataFrame:
@@ -326,7 +328,7 @@ def encode_documents(docs: DataFrame, path: str, doc_id: str = "doc_id", text: s
                 yield pa.RecordBatch.from_arrays([part.column(0), pa.array(ids, pa.list_(pa.int32()))], names=["doc_id", "ids"])
         c.forget()
 
-    return map_arrow(docs.select(F.col(doc_id).alias("doc_id"), text_of(text).alias("text")), run, "doc_id long, ids array<int>")
+    return map_arrow(docs.select(F.col(doc_id).alias("doc_id"), text_of(text).alias("text")), run, "doc_id long, ids array<int>", KEPT)
 
 
 def decode_ids(encoded: DataFrame, path: str) -> DataFrame:
@@ -337,7 +339,7 @@ def decode_ids(encoded: DataFrame, path: str) -> DataFrame:
         for b in batches:
             yield pa.RecordBatch.from_arrays([b.column(0), pa.array([c.decode(x or []) for x in b.column(1).to_pylist()], pa.string())], names=["doc_id", "text"])
 
-    return map_arrow(encoded.select("doc_id", "ids"), run, "doc_id long, text string")
+    return map_arrow(encoded.select("doc_id", "ids"), run, "doc_id long, text string", KEPT)
 
 
 def digest(docs: DataFrame, path: str, doc_id: str = "doc_id", text: str = "text") -> DataFrame:
@@ -357,4 +359,4 @@ def digest(docs: DataFrame, path: str, doc_id: str = "doc_id", text: str = "text
             )
         c.forget()
 
-    return map_arrow(docs.select(F.col(doc_id).alias("doc_id"), text_of(text).alias("text")), run, "doc_id long, n_tokens long, ids_sha256 string, decoded_sha256 string")
+    return map_arrow(docs.select(F.col(doc_id).alias("doc_id"), text_of(text).alias("text")), run, "doc_id long, n_tokens long, ids_sha256 string, decoded_sha256 string", KEPT)
