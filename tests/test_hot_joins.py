@@ -57,3 +57,37 @@ def test_joins_that_grow_are_dealt(spark, sf):
         assert step.shares <= max(1, min(factor * size(grown.expression) / (4 * few), E.SHARES * store.tasks))
     assert step.shares > 1
     ctx.close()
+
+
+def test_rows_are_counted_without_making_what_nothing_reads(spark, sf, monkeypatch):
+    """Same rows as a run that makes every tuple, also where tuples must differ."""
+    ran, run = [], E._Store.run
+    monkeypatch.setattr(E._Store, "run", lambda self, steps, folder: (ran.extend(s.node.id for s in steps), run(self, steps, folder))[1])
+    differ = set()
+    for graph, words, t in (("documents", ("erre", "eran", "erth"), 5), ("commerce-slim", ("red", "machinery"), 5), ("documents", ("erre",), 1)):
+        ctx = E.prepare(spark, sf, graph, words, t)
+        dag = ctx.plan()
+        ran.clear()
+        rows = E.node_rows(ctx, dag)
+        assert sorted(ran) == sorted(i for i, n in dag.nodes.items() if n.is_join and dag.fathers[i])
+        _, store, copies = E._bottom_up(ctx, dag, "all")
+        made = {r["v"]: r["count"] for f in P.stored(spark, sorted({p for ps in store.path.values() for p in ps})) for r in f.groupBy("v").count().collect()}
+        joins = {i: n for i, n in dag.nodes.items() if n.is_join}
+        assert {i: rows[i] for i in joins} == {i: float(made.get(copies[i], 0)) for i in joins}
+        differ |= {len(P.instruction(P.Step(1, n, 2, 3), dag, ctx.graph)[-1]) for i, n in joins.items() if rows[i]}
+        ctx.close()
+    assert max(differ) == 1
+
+
+def test_counted_pairs_that_fail_twice_count_once(spark):
+    """Two pairs must differ: sides (1, 2) with themselves and each other under one key, and a null that differs from all."""
+    table = [(1, 2, 3, -1, 0, -1, 0, 1, 0, 0, 1, 0, [], [], [(0, 0), (1, 1)])]
+    sides = [(v, t, [7]) for v in (2, 3) for t in ([1, 2], [1, 3], [4, 2], [5, 6], [None, 2])] + [(2, [9, 9], [None])]
+    tuples = P.local_table(spark, sides, P.TUPLES)
+    want = sum(all(x is None or y is None or x != y for x, y in zip(a, b, strict=True)) for v, a, f in sides for w, b, g in sides if v == 2 and w == 3 and f == g)
+    step, kept = P.Step(1, None, 2, 3), P.instruction
+    try:
+        P.instruction = lambda *_: table[0]
+        assert [tuple(r) for r in P.made(spark, None, None, [step], tuples).collect()] == [(1, want)]
+    finally:
+        P.instruction = kept
