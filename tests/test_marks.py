@@ -1,10 +1,14 @@
 """Answers without their text: every one is made, and marked by its network and the keys of its tuples by position."""
 
+import math
+
 from pyspark.sql import functions as F
 
 from keyweave import workloads as W
 from keyweave.operators import answers as A
 from keyweave.operators import evaluate as E
+from keyweave.plans.dag import order_parts
+from keyweave.plans.networks import Network
 
 MARKED = {
     "sequential": lambda ctx: E.run_sequential(ctx, marked=True),
@@ -55,3 +59,16 @@ def test_wall_clock_makes_no_text(spark, sf, monkeypatch):
     assert len({(r["answers"], r["answer_sum"]) for r in rows}) == 1 and len(plans) == len(rows)
     assert rows[0]["answers"] == E.search(spark, sf, "documents", W.DOCUMENT_WORDS[:2], 3).agg(F.count("*")).first()[0]
     assert not any("array_join" in p or "sort_array" in p for p in plans)
+
+
+def test_folded_joins_meet_filtered_sides():
+    """Documents of one source: each is joined with its link first, and only then the two sides meet."""
+    net = Network((("documents", 0), ("writes", 0), ("source", 0), ("writes", 0), ("documents", 0)), ((1, 0, "doc_id"), (1, 2, "src_id"), (3, 2, "src_id"), (3, 4, "doc_id")))
+    rows, edge = {"documents": 100, "writes": 1000, "source": 20}, {"doc_id": 1 / 1000, "src_id": 1 / 20}
+
+    def size_at(positions):
+        part = net.part(positions)
+        return math.prod(rows[r] for r, _ in part.nodes) * math.prod(edge[f] for _, _, f in part.edges)
+
+    x, y = order_parts(net, size_at)[-1]
+    assert {x, y} in ({0b00011, 0b11100}, {0b00111, 0b11000})
